@@ -17,7 +17,7 @@ Extra columns are ignored. An empty table gives an empty result.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import written
@@ -88,7 +88,8 @@ def common_levels(docs: DataFrame, size: int = 5):
 
 
 def incidence(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles, sig_a and sig_b (of the whole set), central (mean level), prefix (the columns that are multiplied)."""
+    """doc_id, n_shingles, sig_a and sig_b (of the whole set), central (mean level), last_level and last_key (the place of the last column
+    of the prefix in the order of columns), prefix (the columns that are multiplied)."""
     held = docs.sparkSession.sparkContext.broadcast(common_levels(docs, size))
 
     def rows(batches):
@@ -97,7 +98,7 @@ def incidence(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
 
         levels = held.value
         for batch in batches:
-            out: dict = {k: [] for k in ("n", "a", "b", "central", "prefix")}
+            out: dict = {k: [] for k in ("n", "a", "b", "central", "last_level", "last_key", "prefix")}
             for text in batch.column("text").to_pylist():
                 found = members(text, size)
                 n = len(found)
@@ -109,11 +110,13 @@ def incidence(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
                 out["a"].append(int(np.bitwise_xor.reduce(mixed).view(np.int64)) if n else 0)
                 out["b"].append(int((mixed ^ (mixed >> np.uint64(27))).sum(dtype=np.uint64).view(np.int64)) if n else 0)
                 out["central"].append(int(at.mean() * 100) if n else 0)
+                out["last_level"].append(int(at[order[-1]]) if n else 0)
+                out["last_key"].append(int(found[order[-1]]) - (1 << 63) if n else 0)
                 out["prefix"].append(found[order].view(np.int64))
-            kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(v, t) for v, t in zip(out.values(), kinds))], ["doc_id", "n_shingles", "sig_a", "sig_b", "central", "prefix"])
+            kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(v, t) for v, t in zip(out.values(), kinds))], ["doc_id", "n_shingles", "sig_a", "sig_b", "central", "last_level", "last_key", "prefix"])
 
-    return _texts(docs).mapInArrow(rows, "doc_id long, n_shingles int, sig_a long, sig_b long, central int, prefix array<long>")
+    return _texts(docs).mapInArrow(rows, "doc_id long, n_shingles int, sig_a long, sig_b long, central int, last_level int, last_key long, prefix array<long>")
 
 
 def id_filter(ids: DataFrame) -> bytes:
@@ -169,34 +172,52 @@ def verified(pairs: DataFrame, docs: DataFrame, size: int = 5, percent: int = 80
     return whole.mapInArrow(check, "a long, b long")
 
 
-def _can_reach(n_a, n_b, pos_a, pos_b, percent: int):
-    """Whether sizes, and what is left after the shared column's places, still allow the threshold."""
+def _sizes_fit(percent: int) -> Column:
+    """Whether sizes, and what is left around one shared column's places, still allow the threshold."""
+    n_a, n_b, pos_a, pos_b = (F.col(c) for c in ("n_a", "n_b", "pos_a", "pos_b"))
     most = 1 + F.least(n_a - pos_a - 1, n_b - pos_b - 1) + F.least(pos_a, pos_b)
     return (100 * F.least(n_a, n_b) >= percent * F.greatest(n_a, n_b)) & ((100 + percent) * most >= percent * (n_a + n_b))
 
 
+def _overlaps(met: DataFrame, percent: int) -> DataFrame:
+    """a, b, overlap of the pairs that the overlap within the prefixes leaves possible.
+
+    A column of one row that comes before the last shared column, or (for the row whose prefix ends first) anywhere in its prefix, is
+    missing from the other row unless it was counted.
+    """
+    first = {f"{c}_{s}": F.first(f"{c}_{s}") for s in "ab" for c in ("n", "last_level", "last_key")}
+    pairs = met.groupBy(F.col("id_a").alias("a"), F.col("id_b").alias("b")).agg(F.count("*").alias("overlap"), F.max("pos_a").alias("pos_a"), F.max("pos_b").alias("pos_b"), *(v.alias(k) for k, v in first.items()))
+    ends = {s: F.struct(f"last_level_{s}", f"last_key_{s}") for s in "ab"}
+
+    def most(own: str, other: str) -> Column:
+        n = F.col(f"n_{own}")
+        length = n - F.ceil(n * percent / 100) + 1
+        seen = F.when(ends[own] <= ends[other], length).otherwise(F.col(f"pos_{own}") + 1)
+        return n - seen + F.col("overlap")
+
+    return pairs.where((100 + percent) * F.least(most("a", "b"), most("b", "a")) >= percent * (F.col("n_a") + F.col("n_b"))).select("a", "b", "overlap")
+
+
 def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id."""
     rows = written(incidence(docs, size, percent), "incidence")
-    sets = rows.where("n_shingles > 0 and doc_id is not null").groupBy("n_shingles", "sig_a", "sig_b").agg(F.min("doc_id").alias("id"), F.first("central").alias("central"), F.first("prefix").alias("prefix"))
-    entries = sets.select("id", F.col("n_shingles").alias("n"), "central", F.posexplode("prefix").alias("pos", "gram"))
+    sets = rows.where("n_shingles > 0 and doc_id is not null").groupBy("n_shingles", "sig_a", "sig_b").agg(F.min("doc_id").alias("id"), *(F.first(c).alias(c) for c in ("central", "last_level", "last_key", "prefix")))
+    entries = sets.select("id", F.posexplode("prefix").alias("pos", "gram"))
     shared = entries.select("gram").groupBy("gram").agg(F.count("*").alias("times")).where("times > 1").select("gram")
-    block = written(entries.join(shared, "gram", "left_semi"), "shared-entries")
+    facts = sets.select("id", F.col("n_shingles").alias("n"), "central", "last_level", "last_key")
+    block = written(entries.join(shared, "gram", "left_semi").join(facts, "id"), "shared-entries")
 
-    pivots = block.groupBy("gram").agg(F.max(F.struct("central", -F.col("id"), "n", "pos")).alias("p"))
-    met = block.join(pivots, "gram").select(F.col("id").alias("a"), (-F.col("p")["col2"]).alias("b"), "n", "pos", F.col("p")["n"].alias("n_b"), F.col("p")["pos"].alias("pos_b"))
-    met = met.where((F.col("a") != F.col("b")) & _can_reach(F.col("n"), F.col("n_b"), F.col("pos"), F.col("pos_b"), percent))
-    overlaps = met.groupBy("a", "b").agg(F.count("*").alias("overlap"))
-    star = written(overlaps.groupBy("a").agg(F.max_by("b", F.struct("overlap", -F.col("b"))).alias("b")), "star-pairs")
-    links = written(verified(star, docs, size, percent), "star-links")
-    labels = connected(links)
+    side = lambda df, s: df.select("gram", *(F.col(c).alias(f"{c}_{s}") for c in df.columns if c != "gram"))
+    pivots = block.groupBy("gram").agg(F.max(F.struct("central", (-F.col("id")).alias("low"), "id", "n", "pos", "last_level", "last_key")).alias("p")).select("gram", "p.id", "p.n", "p.pos", "p.last_level", "p.last_key")
+    met = side(block.drop("central"), "a").join(side(pivots, "b"), "gram").where((F.col("id_a") != F.col("id_b")) & _sizes_fit(percent))
+    star = written(_overlaps(met, percent).groupBy("a").agg(F.max_by("b", F.struct("overlap", -F.col("b"))).alias("b")), "star-pairs")
+    labels = connected(written(verified(star, docs, size, percent), "star-links"))
 
-    named = block.join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    named = block.drop("central").join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
     mixed = named.groupBy("gram").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low != high").select("gram")
     open_rows = written(named.join(mixed, "gram", "left_semi"), "open-entries")
-    x, y = (open_rows.select("gram", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "n", "pos", "component"))) for s in "ab")
-    across = x.join(y, "gram").where((F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & _can_reach(F.col("n_a"), F.col("n_b"), F.col("pos_a"), F.col("pos_b"), percent))
-    rest = written(across.groupBy(F.col("id_a").alias("a"), F.col("id_b").alias("b")).agg(F.count("*").alias("overlap")), "cross-pairs")
+    across = side(open_rows, "a").join(side(open_rows, "b"), "gram").where((F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & _sizes_fit(percent))
+    rest = written(_overlaps(across, percent), "cross-pairs")
     more = written(verified(rest, docs, size, percent), "cross-links")
     if not more.isEmpty():
         labels = connected(more.select("a", "b").unionByName(labels.select(F.col("id").alias("a"), F.col("component").alias("b"))))
