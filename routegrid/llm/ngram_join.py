@@ -27,7 +27,7 @@ from .graph_labels import connected
 SLOTS = 1 << 20
 ID_BITS = 1 << 23
 #: An n-gram repeated this often in one task's rows is passed on; this many in all make it common.
-PASSED_ON, COMMON = 4, 16
+PASSED_ON, COMMON = 2, 6
 CHUNK = 3_000_000
 
 
@@ -173,29 +173,39 @@ def verified(pairs: DataFrame, docs: DataFrame, size: int = 5, percent: int = 80
 
 
 def _sizes_fit(percent: int) -> Column:
-    """Whether sizes, and what is left around one shared column's places, still allow the threshold."""
-    n_a, n_b, pos_a, pos_b = (F.col(c) for c in ("n_a", "n_b", "pos_a", "pos_b"))
-    most = 1 + F.least(n_a - pos_a - 1, n_b - pos_b - 1) + F.least(pos_a, pos_b)
+    """Whether the two sizes, and what stands behind the column in either row, allow the threshold if this is the first shared column.
+
+    Every pair that reaches the threshold passes at its first shared column, so the others need not be met.
+    """
+    n_a, n_b = F.col("n_a"), F.col("n_b")
+    most = F.least(n_a - F.col("pos_a"), n_b - F.col("pos_b"))
     return (100 * F.least(n_a, n_b) >= percent * F.greatest(n_a, n_b)) & ((100 + percent) * most >= percent * (n_a + n_b))
 
 
-def _overlaps(met: DataFrame, percent: int) -> DataFrame:
-    """a, b, overlap of the pairs that the overlap within the prefixes leaves possible.
+def _overlaps(met: DataFrame, rows: DataFrame, percent: int) -> DataFrame:
+    """a, b, overlap of the pairs that the overlap of their whole prefixes leaves possible.
 
     A column of one row that comes before the last shared column, or (for the row whose prefix ends first) anywhere in its prefix, is
-    missing from the other row unless it was counted.
+    missing from the other row unless it is counted.
     """
     first = {f"{c}_{s}": F.first(f"{c}_{s}") for s in "ab" for c in ("n", "last_level", "last_key")}
-    pairs = met.groupBy(F.col("id_a").alias("a"), F.col("id_b").alias("b")).agg(F.count("*").alias("overlap"), F.max("pos_a").alias("pos_a"), F.max("pos_b").alias("pos_b"), *(v.alias(k) for k, v in first.items()))
+    pairs = met.groupBy(F.col("id_a").alias("a"), F.col("id_b").alias("b")).agg(F.count("*").alias("early"), F.max("pos_a").alias("pos_a"), F.max("pos_b").alias("pos_b"), *(v.alias(k) for k, v in first.items()))
+    possible = lambda m: (100 + percent) * m >= percent * (F.col("n_a") + F.col("n_b"))
+    before = lambda s: F.col(f"n_{s}") - F.col(f"pos_{s}") - 1 + F.col("early")
+    pairs = written(pairs.where(possible(F.least(before("a"), before("b")))), "met-pairs")
+
+    prefixes = maybe_in(rows.select("doc_id", "prefix"), id_filter(pairs.select(F.explode(F.array("a", "b")))))
+    sides = pairs.join(prefixes.select(F.col("doc_id").alias("a"), F.col("prefix").alias("prefix_a")), "a").join(prefixes.select(F.col("doc_id").alias("b"), F.col("prefix").alias("prefix_b")), "b")
+    whole = sides.withColumn("overlap", F.size(F.array_intersect("prefix_a", "prefix_b"))).drop("prefix_a", "prefix_b").distinct()
     ends = {s: F.struct(f"last_level_{s}", f"last_key_{s}") for s in "ab"}
 
     def most(own: str, other: str) -> Column:
         n = F.col(f"n_{own}")
         length = n - F.ceil(n * percent / 100) + 1
         seen = F.when(ends[own] <= ends[other], length).otherwise(F.col(f"pos_{own}") + 1)
-        return n - seen + F.col("overlap")
+        return n - F.greatest(seen - F.col("overlap"), F.lit(0))
 
-    return pairs.where((100 + percent) * F.least(most("a", "b"), most("b", "a")) >= percent * (F.col("n_a") + F.col("n_b"))).select("a", "b", "overlap")
+    return whole.where(possible(F.least(most("a", "b"), most("b", "a")))).select("a", "b", "overlap")
 
 
 def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
@@ -210,14 +220,14 @@ def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80) -> Dat
     side = lambda df, s: df.select("gram", *(F.col(c).alias(f"{c}_{s}") for c in df.columns if c != "gram"))
     pivots = block.groupBy("gram").agg(F.max(F.struct("central", (-F.col("id")).alias("low"), "id", "n", "pos", "last_level", "last_key")).alias("p")).select("gram", "p.id", "p.n", "p.pos", "p.last_level", "p.last_key")
     met = side(block.drop("central"), "a").join(side(pivots, "b"), "gram").where((F.col("id_a") != F.col("id_b")) & _sizes_fit(percent))
-    star = written(_overlaps(met, percent).groupBy("a").agg(F.max_by("b", F.struct("overlap", -F.col("b"))).alias("b")), "star-pairs")
+    star = written(_overlaps(met, rows, percent).groupBy("a").agg(F.max_by("b", F.struct("overlap", -F.col("b"))).alias("b")), "star-pairs")
     labels = connected(written(verified(star, docs, size, percent), "star-links"))
 
     named = block.drop("central").join(labels, "id", "left").withColumn("component", F.coalesce("component", "id"))
     mixed = named.groupBy("gram").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low != high").select("gram")
     open_rows = written(named.join(mixed, "gram", "left_semi"), "open-entries")
     across = side(open_rows, "a").join(side(open_rows, "b"), "gram").where((F.col("id_a") < F.col("id_b")) & (F.col("component_a") != F.col("component_b")) & _sizes_fit(percent))
-    rest = written(_overlaps(across, percent), "cross-pairs")
+    rest = written(_overlaps(across, rows, percent), "cross-pairs")
     more = written(verified(rest, docs, size, percent), "cross-links")
     if not more.isEmpty():
         labels = connected(more.select("a", "b").unionByName(labels.select(F.col("id").alias("a"), F.col("component").alias("b"))))
