@@ -33,7 +33,7 @@ class DoubleArray:
         order = sorted((k, i) for i, k in enumerate(keys))
         self.base, self.check, self.leaf = [0] * 1024, [-1] * 1024, [-1] * 1024
         self.check[0] = 0
-        free, stack = 1, [(0, 0, len(order), 0)]
+        hint, stack = 1, [(0, 0, len(order), 0)]
         while stack:
             state, a, b, depth = stack.pop()
             if a < b and len(order[a][0]) == depth:
@@ -48,16 +48,15 @@ class DoubleArray:
                 i = j
             if not spans:
                 continue
-            while self.check[free] >= 0:
-                free += 1
-                self._room(free + 512)
-            at = max(free, spans[0][0] + 1)
+            at = begun = max(hint, spans[0][0] + 1)
             while True:
                 base = at - spans[0][0] - 1
                 self._room(base + 512)
                 if self.check[at] < 0 and all(self.check[base + c + 1] < 0 for c, _, _ in spans):
                     break
                 at += 1
+            if at - begun > 64:  # crowded here: look further on from now
+                hint = at - 32
             self.base[state] = base
             for c, i, j in spans:
                 self.check[base + c + 1] = state
@@ -70,18 +69,6 @@ class DoubleArray:
             self.check += [-1] * grow
             self.leaf += [-1] * grow
 
-    def prefixes(self, text: bytes, at: int) -> list[tuple[int, int]]:
-        """(end, key number) of every key that text holds from `at` on."""
-        found, state, base, check, leaf = [], 0, self.base, self.check, self.leaf
-        for i in range(at, len(text)):
-            t = base[state] + text[i] + 1
-            if check[t] != state:
-                break
-            state = t
-            if leaf[t] >= 0:
-                found.append((i + 1, leaf[t]))
-        return found
-
 
 class Pieces:
     def __init__(self, path: str):
@@ -103,37 +90,48 @@ class Pieces:
         for b, i in enumerate(self.spelt):
             self.spelling[i] = bytes([b])
 
-    def best(self, marked: str) -> tuple[list[int], float, int]:
-        """Ids, score and number of byte pieces of the best segmentation. In marked, a space is a marker."""
-        text, starts = bytearray(), []
-        own = set()
-        for ch in marked:
-            starts.append(len(text))
-            if ch == MARK:
-                own.add(len(text))
-            text += (MARK if ch == " " else ch).encode("utf-8", "surrogatepass")
-        text = bytes(text)
+    def best(self, unit: str) -> tuple[list[int], float, int]:
+        """Ids, score and number of byte pieces of the best segmentation. Spaces are markers; markers of the text's own are spelt."""
+        if MARK not in unit:
+            return self._best(unit.replace(" ", MARK).encode("utf-8", "surrogatepass"))
+        ids, total, spelt = [], 0.0, 0
+        for k, part in enumerate(unit.split(MARK)):
+            if k:
+                ids, total, spelt = ids + [self.spelt[b] for b in MARK.encode()], total + self.penalty, spelt + len(MARK.encode())
+            own, score, n = self._best(part.replace(" ", MARK).encode("utf-8", "surrogatepass"))
+            ids, total, spelt = ids + own, total + score, spelt + n
+        return ids, total, spelt
+
+    def _best(self, text: bytes) -> tuple[list[int], float, int]:
+        base, check, leaf, scores, none = self.trie.base, self.trie.check, self.trie.leaf, self.scores, -math.inf
         n = len(text)
-        score, back = [-math.inf] * (n + 1), [None] * (n + 1)
+        score, begin, piece = [none] * (n + 1), [0] * (n + 1), [-1] * (n + 1)
         score[0] = 0.0
-        for k, at in enumerate(starts):
-            here = score[at]
-            if here == -math.inf:
-                continue
-            end = starts[k + 1] if k + 1 < len(starts) else n
-            covered = False
-            if at not in own:
-                for to, key in self.trie.prefixes(text, at):
-                    if own and any(at < o < to for o in own):
+        at = 0
+        while at < n:
+            lead, here = text[at], score[at]
+            end = at + (1 if lead < 0x80 else 2 if lead < 0xE0 else 3 if lead < 0xF0 else 4)
+            if here > none:
+                state, i, covered = 0, at, False
+                while i < n:
+                    t = base[state] + text[i] + 1
+                    if check[t] != state:
                         break
-                    covered |= to == end
-                    if here + self.scores[key] > score[to]:
-                        score[to], back[to] = here + self.scores[key], (at, key)
-            if not covered and here + self.penalty > score[end]:
-                score[end], back[end] = here + self.penalty, (at, -1)
+                    state = t
+                    i += 1
+                    key = leaf[t]
+                    if key >= 0:
+                        if i == end:
+                            covered = True
+                        found = here + scores[key]
+                        if found > score[i]:
+                            score[i], begin[i], piece[i] = found, at, key
+                if not covered and here + self.penalty > score[end]:
+                    score[end], begin[end], piece[end] = here + self.penalty, at, -1
+            at = end
         ids, at, spelt = [], n, 0
         while at:
-            start, key = back[at]
+            start, key = begin[at], piece[at]
             if key >= 0:
                 ids.append(self.ids[key])
             else:
