@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import math
 import re
+from array import array
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -145,31 +146,35 @@ class Pieces:
         return whole[1:] if whole.startswith(" ") else whole
 
 
-class Coder:
-    """Encodes whole texts unit by unit; keeps each unit's ids as 32-bit bytes, score and byte count."""
-
-    def __init__(self, pieces: Pieces, capacity: int = 120_000):
-        self.pieces, self.capacity, self.young, self.old = pieces, capacity, {}, {}
+class _Units(dict):
+    """Ids (32-bit bytes), score and byte count of units; a missing one comes from the older half of the cache or is solved."""
 
-    def _unit(self, unit: str):
-        import numpy as np
+    def __init__(self, pieces: Pieces, old: dict):
+        self.best, self.before = pieces.best, old
 
-        found = self.old.get(unit)
+    def __missing__(self, unit: str):
+        found = self.before.get(unit)
         if found is None:
-            ids, score, spelt = self.pieces.best(unit)
-            found = (np.asarray(ids, "<u4").tobytes(), score, spelt)
+            ids, score, spelt = self.best(unit)
+            found = (array("I", ids).tobytes(), score, spelt)
         if len(unit) <= 64:
-            self.young[unit] = found
+            self[unit] = found
         return found
 
+
+class Coder:
+    """Encodes whole texts unit by unit."""
+
+    def __init__(self, pieces: Pieces, capacity: int = 300_000):
+        self.pieces, self.capacity, self.known = pieces, capacity, _Units(pieces, {})
+
     def encode(self, text: str) -> tuple[bytes, float, int]:
         if not text:
             return b"", 0.0, 0
-        if len(self.young) > self.capacity:
-            self.old, self.young = self.young, {}
-        known = self.young.get
-        found = [known(u) or self._unit(u) for u in UNITS.findall(" " + text)]
-        return b"".join([f[0] for f in found]), math.fsum(f[1] for f in found), sum(f[2] for f in found)
+        if len(self.known) > self.capacity:
+            self.known = _Units(self.pieces, dict(self.known))
+        ids, scores, spelt = zip(*map(self.known.__getitem__, UNITS.findall(" " + text)))
+        return b"".join(ids), math.fsum(scores), sum(spelt)
 
 
 _coders: dict = {}
