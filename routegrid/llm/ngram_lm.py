@@ -124,9 +124,9 @@ def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 12
         parts = np.split(np.minimum(sums, (1 << 32) - 1), np.cumsum([len(x) for x in lists])[:-1])
         return pa.Table.from_arrays([table.column("k"), table.column("range"), table.column("chunk"), pa.array([small(p) for p in parts], pa.binary())], ["k", "range", "chunk", "totals"])
 
-    lists = texts.select("chunk", "text").groupBy("chunk").applyInArrow(list_grams, LISTS)
+    lists = texts.groupBy("chunk").applyInArrow(list_grams, LISTS)
     totals = lists.groupBy("k", "range").applyInArrow(total, "k int, range int, chunk long, totals binary")
-    words = lists.where("k = 1").groupBy("chunk", "range").applyInArrow(_sum_counts, "n long").agg(F.sum("n")).first()[0] or 0
+    words = texts.select("text").mapInArrow(_count_words, "n long").agg(F.sum("n")).first()[0] or 0
 
     def sum_scores(table, back):
         import numpy as np
@@ -159,7 +159,10 @@ def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 12
     return texts.groupBy("chunk").cogroup(totals.groupBy("chunk")).applyInArrow(sum_scores, "doc_id long, n_words long, log_score double, mean_score double")
 
 
-def _sum_counts(table):
+def _count_words(batches):
+    """Words of each batch, with a start for each text that has words."""
     import pyarrow as pa
 
-    return pa.table({"n": pa.array([sum(int(unsmall(x).sum()) for x in table.column("counts").to_pylist())], pa.int64())})
+    for batch in batches:
+        sizes = (len(t.split()) if t else 0 for t in batch.column(0).to_pylist())
+        yield pa.RecordBatch.from_arrays([pa.array([sum(n + 1 for n in sizes if n)], pa.int64())], ["n"])
