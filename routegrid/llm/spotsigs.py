@@ -31,7 +31,15 @@ NO_STRINGS = "array<string>"
 
 
 def _either(words: tuple[str, ...]) -> str:
-    return "(?:" + "|".join(sorted(words, key=lambda w: (-len(w), w))) + ")"
+    """A pattern for any of the words, branching letter by letter so that few branches are tried at each place."""
+    heads: dict[str, list[str]] = {}
+    for w in sorted(set(words)):
+        heads.setdefault(w[:1], []).append(w[1:])
+    ends = heads.pop("", None) is not None
+    branches = [head + (_either(tuple(rest)) if rest != [""] else "") for head, rest in heads.items()]
+    if not branches:
+        return ""
+    return f"(?:{'|'.join(branches)})" + ("?" if ends else "")
 
 
 SKIP = f"(?:{_either(WORDS)} )*+"
@@ -50,7 +58,9 @@ def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
     plain, spots = f"{out}_plain", f"{out}_spots"
     df = df.withColumn(plain, normalised(F.col(text)))
     df = df.withColumn(spots, F.regexp_extract_all(plain, F.lit(SPOT), F.lit(1)))
-    content = lambda s: F.regexp_replace(s, f"(?<= ){SKIP}", "")
+    plain_length = CHAIN + 1  # spaces of a spot that skipped no word
+    skipped = lambda s: F.length(s) - F.length(F.replace(s, F.lit(" "))) > plain_length
+    content = lambda s: F.when(skipped(s), F.regexp_replace(s, f"(?<= ){SKIP}", "")).otherwise(s)
     triples = F.regexp_extract_all(plain, F.lit(TRIPLE), F.lit(1))
     chains = F.when(F.size(spots) >= LEAST, F.transform(spots, content)).when(F.size(F.split(plain, " ")) > 3, triples).when(F.length(plain) > 0, F.array(plain)).otherwise(F.array().cast(NO_STRINGS))
     return df.withColumn(out, F.array_sort(F.array_distinct(F.transform(chains, lambda s: F.shiftrightunsigned(F.xxhash64(s), 24))))).drop(plain, spots)
