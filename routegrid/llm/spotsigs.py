@@ -11,6 +11,8 @@ table gives an empty result. A null doc_id sorts first.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -63,7 +65,7 @@ def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
     content = lambda s: F.when(skipped(s), F.regexp_replace(s, f"(?<= ){SKIP}", "")).otherwise(s)
     triples = F.regexp_extract_all(plain, F.lit(TRIPLE), F.lit(1))
     chains = F.when(F.size(spots) >= LEAST, F.transform(spots, content)).when(F.size(F.split(plain, " ")) > 3, triples).when(F.length(plain) > 0, F.array(plain)).otherwise(F.array().cast(NO_STRINGS))
-    return df.withColumn(out, F.array_sort(F.array_distinct(F.transform(chains, lambda s: F.shiftrightunsigned(F.xxhash64(s), 24))))).drop(plain, spots)
+    return df.withColumn(out, F.sort_array(F.array_distinct(F.transform(chains, lambda s: F.shiftrightunsigned(F.xxhash64(s), 24))))).drop(plain, spots)
 
 
 def fingerprint(signatures: Column) -> Column:
@@ -76,32 +78,31 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(whole == 0, F.lit(1.0)).otherwise(both / whole)
 
 
-def with_next(df: DataFrame, columns: list[str], rows_each: int = 1000) -> DataFrame:
-    """Adds next_<column> of the next row by doc_id, then text; the first row's for the last row.
+def with_next(docs: DataFrame, more: Callable[[DataFrame], DataFrame], rows_each: int = 1000) -> DataFrame:
+    """Applies `more` to the rows of (doc_id, text) and adds next_<column> of the next row by doc_id, then text; the first row's for the last.
 
-    Rows are dealt by ranges of doc_id of equal width, so each task orders its own; only the first row of each range crosses over.
+    Rows are dealt by ranges of doc_id of equal width, so each task orders its own; only the first row of each range crosses over, and
+    it alone passes through `more` a second time.
     """
-    count, low, high = df.agg(F.count("*"), F.min("doc_id"), F.max("doc_id")).first()
+    count, low, high = docs.agg(F.count("*"), F.min("doc_id"), F.max("doc_id")).first()
     width = max(1, -(-((high or 0) - (low or 0) + 1) // max(1, -(-count // rows_each))))
     place = F.when(F.col("doc_id").isNull(), F.lit(-1)).otherwise(F.floor((F.col("doc_id") - (low or 0)) / width).cast("long"))
-    df = df.withColumn("range", place)
-    row = F.struct(*columns).alias("row")
-    heads = df.groupBy("range").agg(F.min(F.struct("doc_id", "text", *(c for c in columns if c not in ("doc_id", "text")))).alias("head"))
-    heads = written(heads, "range-heads")
+    dealt = docs.select("doc_id", "text", place.alias("range"))
+    firsts = written(dealt.groupBy("range").agg(F.min("doc_id").alias("first_id")), "range-firsts")
+    first_rows = dealt.join(firsts.withColumnRenamed("range", "r"), (F.col("range") == F.col("r")) & F.col("doc_id").eqNullSafe(F.col("first_id")))
+    heads = more(first_rows.groupBy("range").agg(F.min("text").alias("text")))
+    columns = [c for c in heads.columns if c != "range"]
     order = Window.orderBy("range")
-    following = heads.select("range", F.coalesce(F.lead("range").over(order), F.first("range").over(order)).alias("following"))
-    entry = following.join(heads.select(F.col("range").alias("following"), "head"), "following").select(F.col("range"), F.struct(*(F.col(f"head.{c}").alias(c) for c in columns)).alias("entry"))
-    inside = Window.partitionBy("range").orderBy("doc_id", "text")
-    df = df.withColumn("after", F.lead(F.struct(*columns)).over(inside))
-    del row
-    ended = df.join(entry, "range", "left")
-    after = F.coalesce("after", "entry")
-    return ended.withColumn("after", after).select(*(c for c in df.columns if c not in ("after", "range")), *(F.col(f"after.{c}").alias(f"next_{c}") for c in columns))
+    following = firsts.select("range", F.coalesce(F.lead("range").over(order), F.first("range").over(order)).alias("following"))
+    entry = following.join(heads.withColumnRenamed("range", "following"), "following").select("range", F.struct(*columns).alias("entry"))
+    after = F.lead(F.struct(*columns)).over(Window.partitionBy("range").orderBy("doc_id", "text"))
+    followed = more(dealt).withColumn("after", after).join(written(entry, "range-heads"), "range", "left").withColumn("after", F.coalesce("after", "entry"))
+    return followed.select("doc_id", *columns, *(F.col(f"after.{c}").alias(f"next_{c}") for c in columns))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
-    own = with_next(with_signatures(documents(docs), "text", "signatures"), ["text", "signatures"])
+    own = with_next(documents(docs), lambda rows: with_signatures(rows, "text", "signatures"))
     n = F.char_length("text")
     quarter = F.floor(n / 4).cast("int")
     edited = own.withColumn("n_chars", n.cast("long")).withColumn("edited", F.concat(F.substring(F.col("text"), F.lit(1), n - quarter), F.substring(F.col("next_text"), F.lit(1), quarter))).drop("next_text", "text")
