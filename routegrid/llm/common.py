@@ -5,7 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -41,6 +41,26 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def tidied(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """`work` over a task's batches, after which its worker process gives the memory it no longer uses back to the system.
+
+    Worker processes outlive tasks and share an executor's memory with the workers of later stages.
+    """
+
+    def run(batches):
+        yield from work(batches)
+        import ctypes
+
+        import pyarrow as pa
+
+        pa.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim is not None:
+            trim(0)
+
+    return run
+
+
 def by_bytes(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
     """Ranges of neighbouring items that hold at most `most` bytes each (or one larger item)."""
     start, held = 0, 0

@@ -19,7 +19,7 @@ from array import array
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents
+from .common import documents, tidied
 from .token_counts import vocabulary
 
 MARK = "▁"
@@ -177,44 +177,15 @@ class Coder:
         return b"".join(ids), math.fsum(scores), sum(spelt)
 
 
-_coders: dict = {}
-
-
-def coder(held) -> Coder:
-    """One for each worker process and broadcast."""
-    if held.id not in _coders:
-        _coders.clear()
-        _coders[held.id] = Coder(held.value)
-    return _coders[held.id]
-
-
-class _Held:
-    """A broadcast with a number that tells it from others in a worker process."""
-
-    def __init__(self, sc, pieces):
-        self.cast = sc.broadcast(pieces)
-        self.id = (sc.applicationId, self.cast._jbroadcast.id())
-
-    def __getstate__(self):
-        return self.cast, self.id
-
-    def __setstate__(self, state):
-        self.cast, self.id = state
-
-    @property
-    def value(self):
-        return self.cast.value
-
-
 def encode(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
     """doc_id, ids (array of int), n_pieces, restored: whether decoding the ids gives the text back."""
-    held = _Held(docs.sparkSession.sparkContext, Pieces(vocabulary(name)))
+    held = docs.sparkSession.sparkContext.broadcast(Pieces(vocabulary(name)))
 
     def run(batches):
         import numpy as np
         import pyarrow as pa
 
-        use = coder(held)
+        use = Coder(held.value)
         for batch in batches:
             for at in range(0, batch.num_rows, 128):
                 part = batch.slice(at, 128)
@@ -226,27 +197,27 @@ def encode(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
                 columns = [part.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets), values), pa.array(np.diff(offsets).astype(np.int64)), pa.array(same, pa.bool_())]
                 yield pa.RecordBatch.from_arrays(columns, ["doc_id", "ids", "n_pieces", "restored"])
 
-    return documents(docs).mapInArrow(run, "doc_id long, ids array<int>, n_pieces long, restored boolean")
+    return documents(docs).mapInArrow(tidied(run), "doc_id long, ids array<int>, n_pieces long, restored boolean")
 
 
 def decode(encoded: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
     """doc_id and text from doc_id and ids."""
-    held = _Held(encoded.sparkSession.sparkContext, Pieces(vocabulary(name)))
+    held = encoded.sparkSession.sparkContext.broadcast(Pieces(vocabulary(name)))
 
     def run(batches):
         import pyarrow as pa
 
-        use = coder(held).pieces
+        use = held.value
         for batch in batches:
             texts = [use.decode(i) if i is not None else None for i in batch.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(texts, pa.string())], ["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(tidied(run), "doc_id long, text string")
 
 
 def digest(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
     """doc_id, n_pieces, n_bytes_spelt, score, ids_crc32 (little-endian unsigned 32-bit), restored (the ids decode to the text)."""
-    held = _Held(docs.sparkSession.sparkContext, Pieces(vocabulary(name)))
+    held = docs.sparkSession.sparkContext.broadcast(Pieces(vocabulary(name)))
 
     def run(batches):
         import zlib
@@ -254,7 +225,7 @@ def digest(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
-        use = coder(held)
+        use = Coder(held.value)
         for batch in batches:
             rows = []
             for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
@@ -264,4 +235,4 @@ def digest(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.bool_())
                 yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*rows), kinds)], ["doc_id", "n_pieces", "n_bytes_spelt", "score", "ids_crc32", "restored"])
 
-    return documents(docs).mapInArrow(run, SCHEMA)
+    return documents(docs).mapInArrow(tidied(run), SCHEMA)
