@@ -24,6 +24,10 @@ from .token_counts import vocabulary
 
 MARK = "▁"
 UNITS = re.compile(r"\n| *[^ \n]+| +")
+#: Where a unit begins for sure.
+START = re.compile(r"\n|(?<! ) ")
+#: Long texts are taken in slices of at least so many characters, and ids in slices of so many.
+SLICE = 1 << 15
 SCHEMA = "doc_id long, n_pieces long, n_bytes_spelt long, score double, ids_crc32 long, restored boolean"
 
 
@@ -71,6 +75,11 @@ class DoubleArray:
             self.leaf += [-1] * grow
 
 
+def _plain(ids):
+    """ids as a list of plain integers, from a list or an array."""
+    return ids if isinstance(ids, list) else ids.tolist()
+
+
 class Pieces:
     def __init__(self, path: str):
         import sentencepiece
@@ -106,7 +115,10 @@ class Pieces:
     def _best(self, text: bytes) -> tuple[list[int], float, int]:
         base, check, leaf, scores, none = self.trie.base, self.trie.check, self.trie.leaf, self.scores, -math.inf
         n = len(text)
-        score, begin, piece = [none] * (n + 1), [0] * (n + 1), [-1] * (n + 1)
+        if n <= SLICE:
+            score, begin, piece = [none] * (n + 1), [0] * (n + 1), [-1] * (n + 1)
+        else:  # a unit without end: packed rows
+            score, begin, piece = array("d", [none]) * (n + 1), array("q", [0]) * (n + 1), array("i", [-1]) * (n + 1)
         score[0] = 0.0
         at = 0
         while at < n:
@@ -142,7 +154,7 @@ class Pieces:
         return ids[::-1], score[n], spelt
 
     def decode(self, ids) -> str:
-        whole = b"".join(map(self.spelling.__getitem__, ids)).decode("utf-8", "surrogatepass")
+        whole = b"".join(b"".join(map(self.spelling.__getitem__, _plain(ids[at : at + SLICE]))) for at in range(0, len(ids), SLICE)).decode("utf-8", "surrogatepass")
         return whole[1:] if whole.startswith(" ") else whole
 
 
@@ -173,8 +185,20 @@ class Coder:
             return b"", 0.0, 0
         if len(self.known) > self.capacity:
             self.known = _Units(self.pieces, dict(self.known))
-        ids, scores, spelt = zip(*map(self.known.__getitem__, UNITS.findall(" " + text)))
-        return b"".join(ids), math.fsum(scores), sum(spelt)
+        if len(text) <= SLICE:
+            ids, scores, spelt = zip(*map(self.known.__getitem__, UNITS.findall(" " + text)))
+            return b"".join(ids), math.fsum(scores), sum(spelt)
+        text, at = " " + text, 0
+        whole, weights, bytes_spelt = bytearray(), array("d"), 0
+        while at < len(text):
+            found = START.search(text, at + SLICE)
+            end = found.start() if found else len(text)
+            ids, scores, spelt = zip(*map(self.known.__getitem__, UNITS.findall(text, at, end)))
+            whole += b"".join(ids)
+            weights.extend(scores)
+            bytes_spelt += sum(spelt)
+            at = end
+        return bytes(whole), math.fsum(weights), bytes_spelt
 
 
 def encode(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
@@ -191,7 +215,7 @@ def encode(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
                 part = batch.slice(at, 128)
                 texts = part.column("text").to_pylist()
                 ids = [np.frombuffer(use.encode(t)[0], "<u4") for t in texts]
-                same = [use.pieces.decode(i.tolist()) == t for i, t in zip(ids, texts)]
+                same = [use.pieces.decode(i) == t for i, t in zip(ids, texts)]
                 offsets = np.concatenate(([0], np.cumsum([len(i) for i in ids]))).astype(np.int32)
                 values = pa.array(np.concatenate(ids).astype(np.int32) if ids else np.empty(0, np.int32))
                 columns = [part.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets), values), pa.array(np.diff(offsets).astype(np.int64)), pa.array(same, pa.bool_())]
@@ -230,7 +254,7 @@ def digest(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
             rows = []
             for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
                 ids, score, spelt = use.encode(text)
-                rows.append((doc_id, len(ids) // 4, spelt, score, zlib.crc32(ids), use.pieces.decode(np.frombuffer(ids, "<u4").tolist()) == text))
+                rows.append((doc_id, len(ids) // 4, spelt, score, zlib.crc32(ids), use.pieces.decode(np.frombuffer(ids, "<u4")) == text))
             if rows:
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.bool_())
                 yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*rows), kinds)], ["doc_id", "n_pieces", "n_bytes_spelt", "score", "ids_crc32", "restored"])
