@@ -11,6 +11,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+#: Most bytes of whole texts that go to a worker process at a time.
+BATCH_BYTES = 4 << 20
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -61,6 +65,18 @@ def tidied(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterato
     return run
 
 
+def in_batches(df: DataFrame, work: Callable[[Iterator], Iterator], schema) -> DataFrame:
+    """df through `work`, tidied, in Arrow batches of about BATCH_BYTES; a larger row goes alone.
+
+    Spark's own limit lets a batch of long texts fill 64 MB in the JVM and again in each worker. It can only be lowered in the session,
+    so it is, unless the session has a limit of its own choice.
+    """
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxBytesPerBatch"
+    if conf.get(key, None) == f"{64 << 20}b":
+        conf.set(key, f"{BATCH_BYTES}b")
+    return df.mapInArrow(tidied(work), schema)
+
+
 def by_bytes(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
     """Ranges of neighbouring items that hold at most `most` bytes each (or one larger item)."""
     start, held = 0, 0

@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import tidied
+from .common import in_batches
 
 SCHEMA = "n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
 #: Words are runs of ASCII letters and digits and of all characters beyond ASCII; A-Z count as a-z.
@@ -176,7 +176,7 @@ def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share: in
             if rows:
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(v, t) for v, t in columns)], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(tidied(run), "doc_id long, " + SCHEMA)
+    return in_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, " + SCHEMA)
 
 
 def remove(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share: int = 20) -> DataFrame:
@@ -195,4 +195,4 @@ def remove(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share: i
                 keep.append(not (hit > 0 and share * hit >= len(words)))
             yield batch.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(tidied(run), docs.schema)
+    return in_batches(docs, run, docs.schema)

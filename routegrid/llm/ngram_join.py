@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import tidied, written
+from .common import in_batches, written
 from .graph_labels import connected
 
 #: Slots of the frequency table and of the filters on ids; they bound what is broadcast (bytes and bits).
@@ -79,7 +79,7 @@ def common_levels(docs: DataFrame, size: int = 5):
         if held:
             yield flush()
 
-    counts = _texts(docs).select("text").mapInArrow(tidied(count), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON)
+    counts = in_batches(_texts(docs).select("text"), count, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON)
     slots = counts.groupBy(F.pmod("gram", F.lit(SLOTS)).alias("slot")).agg(F.max(F.least(F.lit(255), F.floor(8 * F.log2("n")))).cast("int").alias("level"))
     found = slots.toPandas()  # one row a slot at most
     levels = np.zeros(SLOTS, np.uint8)
@@ -116,7 +116,7 @@ def incidence(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
             kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.int64()))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(v, t) for v, t in zip(out.values(), kinds))], ["doc_id", "n_shingles", "sig_a", "sig_b", "central", "last_level", "last_key", "prefix"])
 
-    return _texts(docs).mapInArrow(tidied(rows), "doc_id long, n_shingles int, sig_a long, sig_b long, central int, last_level int, last_key long, prefix array<long>")
+    return in_batches(_texts(docs), rows, "doc_id long, n_shingles int, sig_a long, sig_b long, central int, last_level int, last_key long, prefix array<long>")
 
 
 def id_filter(ids: DataFrame) -> bytes:
@@ -144,7 +144,7 @@ def maybe_in(df: DataFrame, bits: bytes, wanted: bool = True) -> DataFrame:
             found = (whole[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool) & np.asarray(ids.is_valid())
             yield batch.filter(pa.array(found == wanted))
 
-    return df.mapInArrow(tidied(keep), df.schema)
+    return in_batches(df, keep, df.schema)
 
 
 def verified(pairs: DataFrame, docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
@@ -169,7 +169,7 @@ def verified(pairs: DataFrame, docs: DataFrame, size: int = 5, percent: int = 80
                 keep.append(both > 0 and 100 * both >= percent * (len(own) + len(seen) - both))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return whole.mapInArrow(tidied(check), "a long, b long")
+    return in_batches(whole, check, "a long, b long")
 
 
 def _sizes_fit(percent: int) -> Column:

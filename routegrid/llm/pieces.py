@@ -19,7 +19,7 @@ from array import array
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, tidied
+from .common import documents, in_batches
 from .token_counts import vocabulary
 
 MARK = "▁"
@@ -221,7 +221,7 @@ def encode(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
                 columns = [part.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets), values), pa.array(np.diff(offsets).astype(np.int64)), pa.array(same, pa.bool_())]
                 yield pa.RecordBatch.from_arrays(columns, ["doc_id", "ids", "n_pieces", "restored"])
 
-    return documents(docs).mapInArrow(tidied(run), "doc_id long, ids array<int>, n_pieces long, restored boolean")
+    return in_batches(documents(docs), run, "doc_id long, ids array<int>, n_pieces long, restored boolean")
 
 
 def decode(encoded: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
@@ -236,7 +236,7 @@ def decode(encoded: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
             texts = [use.decode(i) if i is not None else None for i in batch.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(texts, pa.string())], ["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(tidied(run), "doc_id long, text string")
+    return in_batches(encoded.select("doc_id", "ids"), run, "doc_id long, text string")
 
 
 def digest(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
@@ -259,4 +259,4 @@ def digest(docs: DataFrame, name: str = "piece_bpe_32k.model") -> DataFrame:
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.bool_())
                 yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(zip(*rows), kinds)], ["doc_id", "n_pieces", "n_bytes_spelt", "score", "ids_crc32", "restored"])
 
-    return documents(docs).mapInArrow(tidied(run), SCHEMA)
+    return in_batches(documents(docs), run, SCHEMA)

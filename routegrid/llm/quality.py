@@ -18,7 +18,7 @@ from operator import eq
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import tidied
+from .common import in_batches
 
 FIT_ROWS = 6000
 WORDS = 20_000
@@ -192,7 +192,7 @@ def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFra
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(model.scores(batch.column("text").to_pylist()), pa.float64())], ["doc_id", "score"])
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    out = texts.mapInArrow(tidied(run), "doc_id long, score double")
+    out = in_batches(texts, run, "doc_id long, score double")
     return out.select("doc_id", F.coalesce(held_out(F.col("doc_id")), F.lit(False)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
@@ -208,4 +208,4 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> Dat
             scores = model.scores([t or "" for t in batch.column("text").to_pylist()])
             yield batch.filter(pa.array(scores >= threshold, pa.bool_()))
 
-    return docs.mapInArrow(tidied(run), docs.schema)
+    return in_batches(docs, run, docs.schema)
