@@ -20,9 +20,9 @@ SETS = ("O1", "O2", "O3", "O4")
 class World:
     """The derived tables of one folder."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str):
+    def __init__(self, spark: SparkSession, sf_dir: str, trips: int = tables.TRIPS):
         self.spark, self.dir = spark, sf_dir
-        self.nodes, self.roads, self.trips = tables.nodes(spark, sf_dir), tables.roads(spark, sf_dir), tables.candidate_trips(spark, sf_dir)
+        self.nodes, self.roads, self.trips = tables.nodes(spark, sf_dir), tables.roads(spark, sf_dir), tables.candidate_trips(spark, sf_dir, trips)
 
     def sides(self, name: str) -> DataFrame:
         return tables.obstacles(self.spark, self.dir, name)
@@ -47,8 +47,8 @@ def _costs(result: DataFrame) -> DataFrame:
     return result.select("trip_id", "s", "t", "status", "cost")
 
 
-def _plan(spark, sf_dir, name="O3", **options) -> DataFrame:
-    w = World(spark, sf_dir)
+def _plan(spark, sf_dir, name="O3", trips=tables.CHECKED_TRIPS, **options) -> DataFrame:
+    w = World(spark, sf_dir, trips)
     return planner.plan(w.trips, w.nodes, w.roads, w.sides(name) if name else None, **options)
 
 
@@ -170,8 +170,8 @@ def orientation_signs(spark, sf_dir):
     return tables.roads(spark, sf_dir).select("road_id", sign.alias("sign"))
 
 
-def heuristic_bounds(spark, sf_dir):
-    w = World(spark, sf_dir)
+def heuristic_bounds(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    w = World(spark, sf_dir, trips)
     place = w.nodes
     df = w.trips.join(place.toDF("s", "x", "y"), "s").join(place.toDF("t", "tx", "ty"), "t").crossJoin(F.broadcast(planner.speeds_of(w.roads)))
     h = lambda c, k: estimate(c, k, *(F.col(v) for v in ("x", "y", "tx", "ty", "vmax", "vavg")))
@@ -179,54 +179,55 @@ def heuristic_bounds(spark, sf_dir):
 
 
 def _route(**options):
-    def query(spark, sf_dir):
-        return _costs(_plan(spark, sf_dir, **options))
+    def query(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+        return _costs(_plan(spark, sf_dir, trips=trips, **options))
 
     return query
 
 
-def plan_both_criteria(spark, sf_dir):
-    return _plan(spark, sf_dir, criterion=None).select("trip_id", "criterion", "cost")
+def plan_both_criteria(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    return _plan(spark, sf_dir, trips=trips, criterion=None).select("trip_id", "criterion", "cost")
 
 
-def unreachable_trips(spark, sf_dir):
-    return _plan(spark, sf_dir).where("status = 'unreachable'").select("trip_id", "s", "t")
+def unreachable_trips(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    return _plan(spark, sf_dir, trips=trips).where("status = 'unreachable'").select("trip_id", "s", "t")
 
 
 def astar_avg_speed_gap(spark, sf_dir):
-    best, fast = (_plan(spark, sf_dir, criterion="time", heuristic=h).select("trip_id", F.col("cost").alias(c), F.col("explored").alias(f"explored_{c}")) for h, c in (("straight", "best"), ("average", "approximate")))
+    best, fast = (_plan(spark, sf_dir, trips=tables.TRIPS, criterion="time", heuristic=h).select("trip_id", F.col("cost").alias(c), F.col("explored").alias(f"explored_{c}")) for h, c in (("straight", "best"), ("average", "approximate")))
     return best.join(fast, "trip_id").where("best is not null").select("*", F.round((F.col("approximate") - F.col("best")) / F.col("best"), 6).alias("excess"))
 
 
-def frontier_costs(spark, sf_dir):
-    w = World(spark, sf_dir)
-    close = written(w.trip_sets().where("set = 'close' and rank <= 8").select("trip_id", "s", "t"), "close")
+def frontier_costs(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    w = World(spark, sf_dir, trips)
+    chosen = w.trip_sets() if trips > tables.CHECKED_TRIPS else w.trip_sets().where("set = 'close' and rank <= 8")
+    close = written(chosen.select("trip_id", "s", "t").distinct(), "close")
     arcs = written(usable_arcs(build_arcs(w.roads), obstacles.blocked_roads(w.roads, w.index("O2"))), "arcs")
     return frontier.search(close, w.nodes, arcs, "distance", planner.speeds_of(w.roads)).select("trip_id", "s", "t", "status", "cost")
 
 
-def sssp_costs(spark, sf_dir):
-    w = World(spark, sf_dir)
+def sssp_costs(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    w = World(spark, sf_dir, trips)
     graph = local_search.pack(w.nodes, build_arcs(w.roads))
     return local_search.sssp(w.trips.select("s"), graph).groupBy(F.col("src").alias("s")).agg(F.count("*").alias("reached"), F.sum("g").alias("total"))
 
 
-def path_nodes(spark, sf_dir):
+def path_nodes(spark, sf_dir, trips=tables.CHECKED_TRIPS):
     """Each answer's path, its arcs looked up again: it starts and ends right, uses open arcs only, and costs what was said."""
-    w = World(spark, sf_dir)
+    w = World(spark, sf_dir, trips)
     arcs = usable_arcs(build_arcs(w.roads), obstacles.blocked_roads(w.roads, w.index("O3")))
-    found = _plan(spark, sf_dir).where("status = 'found'")
+    found = _plan(spark, sf_dir, trips=trips).where("status = 'found'")
     hops = found.where("size(path) > 1").select("trip_id", F.explode(F.expr("transform(sequence(1, size(path) - 1), i -> struct(path[i - 1] as src, path[i] as dst))")).alias("hop")).select("trip_id", "hop.*")
     paid = hops.join(arcs.groupBy("src", "dst").agg(F.min("len").alias("len")), ["src", "dst"]).groupBy("trip_id").agg(F.count("*").alias("hops"), F.sum("len").alias("paid"))
     right = (F.element_at("path", 1) == F.col("s")) & (F.element_at("path", -1) == F.col("t")) & (F.col("hops") == F.size("path") - 1)
     return found.join(paid, "trip_id").where(right).select("trip_id", F.col("paid").alias("cost"))
 
 
-def path_running_cost(spark, sf_dir):
+def path_running_cost(spark, sf_dir, trips=tables.CHECKED_TRIPS):
     """Running cost along the answers of the close trips: last position and total of each."""
     from pyspark.sql import Window
 
-    w = World(spark, sf_dir)
+    w = World(spark, sf_dir, trips)
     close = w.trip_sets().where("set = 'close'").select("trip_id", "s", "t")
     found = planner.plan(close, w.nodes, w.roads, criterion="distance")
     arcs = build_arcs(w.roads).groupBy("src", "dst").agg(F.min("len").alias("len"))
@@ -235,55 +236,55 @@ def path_running_cost(spark, sf_dir):
     return hops.withColumn("so_far", F.sum("len").over(order)).groupBy("trip_id").agg(F.max("so_far").alias("cost"))
 
 
-def trips_candidates(spark, sf_dir):
-    return tables.candidate_trips(spark, sf_dir)
+def trips_candidates(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    return tables.candidate_trips(spark, sf_dir, trips)
 
 
 def _set(name):
-    return lambda spark, sf_dir: World(spark, sf_dir).trip_sets().where(F.col("set") == name).select("trip_id", "s", "t", "cost", F.col("rank").cast("long").alias("rank"))
+    return lambda spark, sf_dir, trips=tables.CHECKED_TRIPS: World(spark, sf_dir, trips).trip_sets().where(F.col("set") == name).select("trip_id", "s", "t", "cost", F.col("rank").cast("long").alias("rank"))
 
 
-def trip_ntiles(spark, sf_dir):
+def trip_ntiles(spark, sf_dir, trips=tables.CHECKED_TRIPS):
     from pyspark.sql import Window
 
-    found = World(spark, sf_dir).free_costs().where("cost is not null")
+    found = World(spark, sf_dir, trips).free_costs().where("cost is not null")
     return found.select("trip_id", F.ntile(3).over(Window.partitionBy(F.lit(1)).orderBy("cost", "trip_id")).cast("long").alias("third"))
 
 
-def matrix(spark, sf_dir) -> DataFrame:
+def matrix(spark, sf_dir, trips=tables.CHECKED_TRIPS) -> DataFrame:
     """obstacles, trip_set, criterion, trip_id, cost for 4 obstacle sets, 3 trip sets of 20, 2 criteria."""
-    w = World(spark, sf_dir)
+    w = World(spark, sf_dir, trips)
     sets = written(w.trip_sets().select("set", "trip_id", "s", "t"), "trip-sets")
-    trips, out = sets.select("trip_id", "s", "t").distinct(), None
+    chosen, out = sets.select("trip_id", "s", "t").distinct(), None
     for name in SETS:
-        rows = planner.plan(trips, w.nodes, w.roads, w.sides(name), criterion=None).select(F.lit(name).alias("obstacles"), "trip_id", "criterion", "cost", "explored")
+        rows = planner.plan(chosen, w.nodes, w.roads, w.sides(name), criterion=None).select(F.lit(name).alias("obstacles"), "trip_id", "criterion", "cost", "explored")
         out = rows if out is None else out.unionByName(rows)
     return out.join(sets.select(F.col("set").alias("trip_set"), "trip_id"), "trip_id")
 
 
-def table_matrix_costs(spark, sf_dir):
-    return matrix(spark, sf_dir).groupBy("obstacles", "trip_set", "criterion").agg(F.count("*").alias("trips"), F.count("cost").alias("reachable"), F.sum("cost").alias("total"))
+def table_matrix_costs(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    return matrix(spark, sf_dir, trips).groupBy("obstacles", "trip_set", "criterion").agg(F.count("*").alias("trips"), F.count("cost").alias("reachable"), F.sum("cost").alias("total"))
 
 
 def _report(kind):
-    return lambda spark, sf_dir: measures.report(matrix(spark, sf_dir), kind)
+    return lambda spark, sf_dir, trips=tables.CHECKED_TRIPS: measures.report(matrix(spark, sf_dir, trips), kind)
 
 
-def explored_vertices(spark, sf_dir):
-    w = World(spark, sf_dir)
-    trips, out = written(w.trip_sets().select("trip_id", "s", "t").distinct(), "trips"), None
+def explored_vertices(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    w = World(spark, sf_dir, trips)
+    chosen, out = written(w.trip_sets().select("trip_id", "s", "t").distinct(), "trips"), None
     graph, speeds = local_search.pack(w.nodes, build_arcs(w.roads)), planner.speeds_of(w.roads)
     for criterion in ("distance", "time"):
-        labels = written(local_search.sssp(trips.select("s"), graph, criterion), "sssp")
+        labels = written(local_search.sssp(chosen.select("s"), graph, criterion), "sssp")
         for heuristic in ("straight", "zero"):
-            rows = measures.explored(trips, labels, w.nodes, speeds, criterion, heuristic).select(F.lit(criterion).alias("criterion"), F.lit(heuristic).alias("heuristic"), "trip_id", "explored_strict")
+            rows = measures.explored(chosen, labels, w.nodes, speeds, criterion, heuristic).select(F.lit(criterion).alias("criterion"), F.lit(heuristic).alias("heuristic"), "trip_id", "explored_strict")
             out = rows if out is None else out.unionByName(rows)
     return out
 
 
-def heuristic_ablation(spark, sf_dir):
+def heuristic_ablation(spark, sf_dir, trips=tables.CHECKED_TRIPS):
     """Per criterion: nodes every run must settle, summed over the trips, with and without the estimate."""
-    rows = explored_vertices(spark, sf_dir)
+    rows = explored_vertices(spark, sf_dir, trips)
     value = lambda h: F.sum(F.when(F.col("heuristic") == h, F.col("explored_strict"))).alias(h)
     return rows.groupBy("criterion").agg(value("straight"), value("zero"))
 
@@ -339,6 +340,18 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return planner.plan(median, w.nodes, w.roads, w.sides("O3"), criterion=None).select("trip_id", "s", "t", "criterion", "status", "cost", "explored")
 
 
+#: Queries over the trips whose SQL routes the first CHECKED_TRIPS only; each has a whole_ twin over all TRIPS.
+OVER_TRIPS = (
+    "heuristic_bounds", "plan_both_criteria", "unreachable_trips", "frontier_costs", "sssp_costs", "path_nodes", "path_running_cost", "trips_candidates", "trip_ntiles", "table_matrix_costs", "explored_vertices", "heuristic_ablation",
+    "astar_cost_distance", "astar_cost_time", "dijkstra_cost_distance", "dijkstra_cost_time", "astar_weighted", "routes_lazy", "routes_replan", "routes_free", "routes_far_obstacles", "soft_obstacle_cost", "trips_close", "trips_median", "trips_far",
+    "report_grouping_sets", "report_rollup", "report_cube",
+)
+
+
+def _whole(query):
+    return lambda spark, sf_dir: query(spark, sf_dir, trips=tables.TRIPS)
+
+
 def queries() -> dict:
     named = (
         dataset_profile, road_nodes, road_polylines, adjacency_degree, grid_spec, grid_assign_bbox, grid_assign_exact, grid_density, grid_filter_selectivity, index_roundtrip, blocked_roads_bruteforce, blocked_roads_planned, blocked_intersect,
@@ -353,7 +366,7 @@ def queries() -> dict:
         "routes_lazy": _route(blocking="lazy"), "routes_replan": _route(blocking="replan"), "routes_free": _route(name=None), "routes_far_obstacles": _route(name="O4"), "soft_obstacle_cost": _route(name="O2", soft=(50_000, 25)),
     }
     found |= {f"trips_{n}": _set(n) for n in ("close", "median", "far")} | {f"report_{k}": _report(k) for k in ("grouping_sets", "rollup", "cube")}
-    return found
+    return found | {f"whole_{n}": _whole(found[n]) for n in OVER_TRIPS}
 
 
 def oracle_sql() -> dict:

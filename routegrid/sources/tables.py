@@ -6,6 +6,11 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
+#: Random trips of the experiments, and how many of them the DuckDB SQL of the checked queries routes.
+TRIPS = 3000
+CHECKED_TRIPS = 300
+
+
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -107,7 +112,7 @@ def obstacles(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return sides_of(ring)
 
 
-def candidate_trips(spark: SparkSession, sf_dir: str, limit: int = 300) -> DataFrame:
+def candidate_trips(spark: SparkSession, sf_dir: str, limit: int = TRIPS) -> DataFrame:
     """trip_id, s, t: from each line of an order to its next; the first `limit` by trip_id, as the workload states."""
     order = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
     rows = read(spark, sf_dir, "lineitem").select("l_orderkey", F.row_number().over(order).alias("rn"), F.col("l_partkey").alias("s"), F.lead("l_partkey").over(order).alias("t"))
