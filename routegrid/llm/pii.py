@@ -1,9 +1,10 @@
 """Personal data: four base patterns, and identifiers that contexts learnt from them disclose. Built-in functions only.
 
 Bootstrapping: every identifier-like token is a candidate, and those inside base spans are the seeds. The one or two words to the left
-of a candidate are its patterns. A pattern's confidence is the summed score of its distinct values over how often its words stand in
-the texts concerned (so common words never get far); a value's score is the best confidence of its patterns, 1 for seeds. After a few
-rounds, candidates that a confident pattern points at become spans of kind ctx. Base spans always stay.
+of a candidate are its patterns. A pattern's confidence is the summed score of the values at its occurrences over how often its words
+stand, as whole words, in the texts concerned (so common words never get far). Both count occurrences over distinct texts: a text counts
+once however often it is repeated. A value's score is the best confidence of its patterns, 1 for seeds. After a few rounds, candidates
+that a confident pattern points at become spans of kind ctx. Base spans always stay.
 
 Null text is empty and holds nothing. Repeated rows each get their spans; a null doc_id stays null; extra columns are ignored; an
 empty table gives an empty result.
@@ -26,6 +27,13 @@ OCTETS = r"^0*(25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(\.0*(25[0-5]|2[0-4][0-9]|1?[0-
 #: Identifier-like: a run of word characters that holds a digit or an at sign.
 CANDIDATE = r"(?<![A-Za-z0-9@._+/-])[A-Za-z._+/-]*+[0-9@][A-Za-z0-9@._+/-]*+"
 LEAST_CHARS = 6
+#: Last character of words that a candidate can only follow after white space.
+INNER = "[A-Za-z0-9@._+/-]$"
+
+
+def spaced(text: Column) -> Column:
+    """White space doubled, so that neighbouring words do not share the space between them."""
+    return F.regexp_replace(text, r"\s", "  ")
 
 
 def luhn(hit: Column) -> Column:
@@ -59,33 +67,36 @@ def _candidates(df: DataFrame) -> DataFrame:
     df = df.withColumn("found", F.regexp_extract_all("text", F.lit(CANDIDATE), F.lit(0)))
     df = df.withColumn("cand", F.filter(placed(text, F.col("found"), CANDIDATE, "ctx", len(KINDS)), lambda s: F.char_length(s["hit"]) >= LEAST_CHARS)).drop("found")
     df = df.withColumn("low", F.when(F.size("cand") > 0, F.lower(text)))
+    df = df.withColumn("wide", F.concat(F.lit(" "), spaced(low), F.lit(" ")))
 
     def describe(s: Column) -> Column:
         before = F.substring(low, F.greatest(s["start"] - 79, F.lit(1)), F.least(s["start"], F.lit(80)))
         one = F.regexp_extract(before, r"(\S+)\s*$", 1)
         two = F.regexp_extract(before, r"(\S+\s+\S+)\s*$", 1)
         words = F.filter(F.array(one, two), lambda w: F.char_length(w) > 1)
-        times = lambda w: ((F.char_length(low) - F.char_length(F.replace(low, w, F.lit("")))) / F.char_length(w)).cast("long")
+        whole = lambda w: F.concat(F.lit(" "), spaced(w), F.when(w.rlike(INNER), F.lit(" ")).otherwise(F.lit("")))
+        times = lambda w: ((F.char_length("wide") - F.char_length(F.replace(F.col("wide"), whole(w), F.lit("")))) / F.char_length(whole(w))).cast("long")
         seed = F.exists(F.concat(*BASE), lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
         return F.struct(s["start"].alias("start"), s["end"].alias("end"), F.lower(s["hit"]).alias("value"), seed.alias("seed"), F.transform(words, lambda w: F.struct(w.alias("words"), times(w).alias("times"))).alias("patterns"))
 
-    return df.withColumn("cands", F.when(F.size("cand") > 0, F.transform("cand", describe))).drop("low", "cand")
+    return df.withColumn("cands", F.when(F.size("cand") > 0, F.transform("cand", describe))).drop("low", "wide", "cand")
 
 
 def bootstrap(cands: DataFrame, rounds: int = 2, confidence: float = 0.8, support: int = 3) -> DataFrame:
-    """words, value of every candidate that a confident pattern points at. cands: doc_id, text_hash, value, seed, words, times."""
-    per_doc = cands.groupBy("doc_id", "text_hash", "words", "value").agg(F.max(F.col("seed").cast("double")).alias("score"), F.max("times").alias("times"), F.count("*").alias("n"))
-    share = per_doc.groupBy("doc_id", "text_hash", "words").agg(F.max("times").alias("times"))
+    """words, value of every candidate that a confident pattern points at. cands: text_hash, start, value, seed, words, times."""
+    once = cands.groupBy("text_hash", "words", "value", "start").agg(F.max(F.col("seed").cast("double")).alias("score"), F.max("times").alias("times"))
+    per_text = once.groupBy("text_hash", "words", "value").agg(F.max("score").alias("score"), F.max("times").alias("times"), F.count("*").alias("n"))
+    share = per_text.groupBy("text_hash", "words").agg(F.greatest(F.max("times"), F.sum("n")).alias("times"))
     stood = share.groupBy("words").agg(F.sum("times").alias("stood"))
-    edges = written(per_doc.groupBy("words", "value").agg(F.max("score").alias("score")), "pii-edges")
+    edges = written(per_text.groupBy("words", "value").agg(F.max("score").alias("score"), F.sum("n").alias("n")), "pii-edges")
     stood = written(stood, "pii-contexts")
     for _ in range(rounds):
-        graph = edges.groupBy("words").agg(F.sum("score").alias("mass"), F.count("*").alias("n"), F.sum((F.col("score") >= confidence).cast("long")).alias("backed"))
-        sure = graph.join(stood, "words").where(F.col("backed") >= support).select("words", (F.col("mass") / F.greatest("n", "stood")).alias("sure"))
+        graph = edges.groupBy("words").agg(F.sum(F.col("score") * F.col("n")).alias("mass"), F.sum((F.col("score") >= confidence).cast("long")).alias("backed"))
+        sure = graph.join(stood, "words").where(F.col("backed") >= support).select("words", (F.col("mass") / F.col("stood")).alias("sure"))
         scored = edges.join(sure, "words", "left").groupBy("value").agg(F.max(F.greatest("score", F.coalesce("sure", F.lit(0.0)))).alias("score"))
-        edges = written(edges.drop("score").join(scored, "value").select("words", "value", "score"), "pii-edges")
-    graph = edges.groupBy("words").agg(F.sum("score").alias("mass"), F.count("*").alias("n"), F.sum((F.col("score") >= confidence).cast("long")).alias("backed"))
-    sure = graph.join(stood, "words").where((F.col("backed") >= support) & (F.col("mass") / F.greatest("n", "stood") >= confidence)).select("words")
+        edges = written(edges.drop("score").join(scored, "value").select("words", "value", "score", "n"), "pii-edges")
+    graph = edges.groupBy("words").agg(F.sum(F.col("score") * F.col("n")).alias("mass"), F.sum((F.col("score") >= confidence).cast("long")).alias("backed"))
+    sure = graph.join(stood, "words").where((F.col("backed") >= support) & (F.col("mass") / F.col("stood") >= confidence)).select("words")
     return edges.join(sure, "words", "left_semi").select("words", "value").distinct()
 
 
