@@ -2,24 +2,35 @@
 
 The automaton has one state per set of end places of item substrings. A document's words walk it; wherever the longest match reaches
 the window length, the window that ends there is a substring of some item, and its words are hit. Items shorter than the window count
-when they occur whole. Only stretches of words that all occur in items are walked. The automaton is built once on the driver from the
+when they occur whole. Only stretches of words that all occur in items are walked. The automaton is built on the driver from the
 benchmark, whose size is checked against a documented bound, and broadcast.
 
-Null text has no words. Items without words, null items and an empty benchmark contaminate nothing. Repeated rows and repeated items
-are each counted; extra columns are ignored (judge) or kept (remove).
+Documents over the limit are removed; from those that stay, all hit spans are cut (first to last character of the words; what stands
+between words stays), and again where the words on both sides of a cut make a hit together.
+
+Null text has no words. Items without words or id, null texts and an empty benchmark contaminate nothing. Repeated rows and repeated items are each counted; extra columns are ignored (judge) or kept (remove).
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, StringType, StructType
 
-from .common import in_batches
+from .common import in_batches, written
 
 SCHEMA = "n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
 #: Words are runs of ASCII letters and digits and of all characters beyond ASCII; A-Z count as a-z.
 WORD_BYTES = bytes((c | 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32) for c in range(256))
+WORD = re.compile(rb"[^ ]+")
 WINDOW = 13
+#: Most bytes of benchmark text in one automaton.
+MOST_BYTES = 64 << 20
+#: What a pass over the documents hands to the next: places of hit ranges as pairs of 64-bit numbers, names of items.
+CARRIED = ("hit_ranges_", "hit_names_")
 
 
 def words_of(text: bytes | None) -> list[bytes]:
@@ -145,54 +156,144 @@ class Automaton:
         return merged, items
 
 
-def automaton(benchmark: DataFrame, window: int = WINDOW, most_bytes: int = 64 << 20) -> Automaton:
-    """The automaton of all items. A benchmark of over most_bytes of text is refused: shard it and combine the shards' verdicts."""
+def places(text: bytes, ranges: list) -> list[tuple[int, int]]:
+    """First and last byte (exclusive) of each range of words."""
+    words = [m.span() for m in WORD.finditer(text.translate(WORD_BYTES))] if ranges else []
+    return [(words[a][0], words[b - 1][1]) for a, b in ranges]
+
+
+def spans_of(text: bytes, ranges: list) -> str:
+    """start:end of each range in characters, comma-joined."""
+    out, at, chars = [], 0, 0
+    for a, b in places(text, ranges):
+        start = chars + len(text[at:a].decode())
+        at, chars = b, start + len(text[a:b].decode())
+        out.append(f"{start}:{chars}")
+    return ",".join(out)
+
+
+def without(text: bytes, ranges: list) -> bytes:
+    out, at = [], 0
+    for a, b in places(text, ranges):
+        out.append(text[at:a])
+        at = b
+    return b"".join([*out, text[at:]])
+
+
+def merged(ranges: list) -> list:
+    out: list[list[int]] = []
+    for a, b in sorted(ranges):
+        if out and a <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], b)
+        else:
+            out.append([a, b])
+    return out
+
+
+def shards(benchmark: DataFrame, most_bytes: int = MOST_BYTES) -> list[DataFrame]:
+    """The items with an id, in one part. A benchmark of over most_bytes of text is refused."""
     size = benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     if size > most_bytes:
         raise ValueError(f"the benchmark holds {size} bytes; the automaton is broadcast up to {most_bytes}")
-    rows = benchmark.select(F.col("item_id").cast("string"), F.col("text")).collect()
-    return Automaton([(r[0], words_of((r[1] or "").encode())) for r in rows if r[0] is not None], window)
+    return [benchmark.where("item_id is not null").select(F.col("item_id").cast("string"), "text")]
 
 
-def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share: int = 20) -> DataFrame:
-    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated (n_hit > 0 and share * n_hit >= n_words)."""
-    held = docs.sparkSession.sparkContext.broadcast(automaton(benchmark, window))
+def automaton(items: DataFrame, window: int = WINDOW) -> Automaton:
+    return Automaton([(r[0], words_of((r[1] or "").encode())) for r in items.collect()], window)
+
+
+def _walk(docs: DataFrame, parts: list[DataFrame], window: int, finish: Callable, schema) -> DataFrame:
+    """docs through the automata of all parts, one pass each; finish(batch, texts, words, hits, automaton) makes the result."""
+    for i, part in enumerate(parts):
+        held, last = docs.sparkSession.sparkContext.broadcast(automaton(part, window)), i + 1 == len(parts)
+        docs = in_batches(docs, _pass(held, i == 0, finish if last else None), schema if last else _carrying(docs.schema))
+        if not last:
+            docs = written(docs, "decontam-pass")
+            held.unpersist()
+    return docs
+
+
+def _carrying(schema: StructType) -> StructType:
+    fields = [f for f in schema.fields if f.name not in CARRIED]
+    return StructType(fields).add(CARRIED[0], "binary").add(CARRIED[1], ArrayType(StringType()))
 
-    def run(batches):
-        import hashlib
 
+def _pass(held, first: bool, finish: Callable | None) -> Callable:
+    def run(batches):
+        import numpy as np
         import pyarrow as pa
 
         found = held.value
         for batch in batches:
-            rows = []
-            for text in batch.column("text").cast(pa.binary()).to_pylist():
-                words = words_of(text)
-                ranges, items = found.hits(words)
-                hit = sum(b - a for a, b in ranges)
-                names = sorted(found.names[i] for i in items)
-                rows.append((len(words), hit, len(items), hashlib.sha256(",".join(names).encode()).hexdigest(), hit > 0 and share * hit >= len(words)))
-            columns = zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_())) if rows else ()
-            if rows:
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(v, t) for v, t in columns)], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
+            texts = batch.column("text").cast(pa.binary()).to_pylist()
+            words = [words_of(t) for t in texts]
+            hits = [(ranges, [found.names[i] for i in items]) for ranges, items in map(found.hits, words)]
+            if not first:
+                before = zip(batch.column(CARRIED[0]).to_pylist(), batch.column(CARRIED[1]).to_pylist())
+                hits = [(merged(ranges + np.frombuffer(old, "<i8").reshape(-1, 2).tolist()), names + others) for (ranges, names), (old, others) in zip(hits, before)]
+                batch = batch.select([n for n in batch.schema.names if n not in CARRIED])
+            if finish:
+                yield finish(batch, texts, words, hits, found)
+            else:
+                more = [pa.array([np.array(r, "<i8").tobytes() for r, _ in hits], pa.binary()), pa.array([n for _, n in hits], pa.list_(pa.string()))]
+                yield pa.RecordBatch.from_arrays([*batch.columns, *more], [*batch.schema.names, *CARRIED])
 
-    return in_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, " + SCHEMA)
+    return run
 
 
-def remove(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share: int = 20) -> DataFrame:
-    """docs without its contaminated rows; clean rows, null texts included, stay as they are with all their columns."""
-    held = docs.sparkSession.sparkContext.broadcast(automaton(benchmark, window))
+def judge(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share: int = 20, spans: bool = False, most_bytes: int = MOST_BYTES) -> DataFrame:
+    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated (n_hit > 0 and share * n_hit >= n_words); on demand spans, the hit
+    places of the text as start:end in characters, comma-joined."""
+
+    def finish(batch, texts, words, hits, found):
+        import hashlib
 
-    def run(batches):
         import pyarrow as pa
 
-        found = held.value
-        for batch in batches:
-            keep = []
-            for text in batch.column("text").cast(pa.binary()).to_pylist():
-                words = words_of(text)
-                hit = sum(b - a for a, b in found.hits(words)[0])
-                keep.append(not (hit > 0 and share * hit >= len(words)))
-            yield batch.filter(pa.array(keep, pa.bool_()))
-
-    return in_batches(docs, run, docs.schema)
+        rows = []
+        for text, own, (ranges, names) in zip(texts, words, hits):
+            hit = sum(b - a for a, b in ranges)
+            rows.append((len(own), hit, len(names), hashlib.sha256(",".join(sorted(names)).encode()).hexdigest(), hit > 0 and share * hit >= len(own), spans_of(text or b"", ranges) if spans else ""))
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_(), pa.string())
+        columns = [pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)][: 6 if spans else 5]
+        return pa.RecordBatch.from_arrays([batch.column("doc_id"), *columns], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "spans"][: len(columns) + 1])
+
+    schema = "doc_id long, " + SCHEMA + (", spans string" if spans else "")
+    return _walk(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), shards(benchmark, most_bytes), window, finish, schema)
+
+
+def remove(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, share: int = 20, most_bytes: int = MOST_BYTES) -> DataFrame:
+    """docs without its contaminated rows, and the others without their hit spans (n_chars, where there, follows); rows without hits,
+    null texts included, stay as they are with all their columns."""
+
+    def cut(drop: bool) -> Callable:
+        def finish(batch, texts, words, hits, found):
+            import pyarrow as pa
+
+            keep, changed = [], {}
+            for i, (text, own, (ranges, _)) in enumerate(zip(texts, words, hits)):
+                hit = sum(b - a for a, b in ranges)
+                keep.append(not (drop and hit > 0 and share * hit >= len(own)))
+                if hit and keep[-1]:
+                    while ranges:
+                        text = without(text, ranges)
+                        ranges = found.hits(words_of(text))[0]
+                    changed[i] = text.decode()
+            if changed:
+                columns = {n: batch.column(n) for n in batch.schema.names}
+                new = {"text": changed, "n_chars": {i: len(t) for i, t in changed.items()}}
+                for n in new.keys() & columns.keys():
+                    columns[n] = pa.array([new[n].get(i, v) for i, v in enumerate(columns[n].to_pylist())], columns[n].type)
+                batch = pa.RecordBatch.from_arrays(list(columns.values()), schema=batch.schema)
+            return batch.filter(pa.array(keep, pa.bool_()))
+
+        return finish
+
+    parts = shards(benchmark, most_bytes)
+    out = _walk(docs, parts, window, cut(True), docs.schema)
+    while len(parts) > 1:  # a cut may join words that another part's items hold
+        out = written(out, "decontam-cut")
+        if judge(out, benchmark, window, most_bytes=most_bytes).where("n_hit > 0").isEmpty():
+            break
+        out = _walk(out, parts, window, cut(False), docs.schema)
+    return out

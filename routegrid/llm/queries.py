@@ -45,7 +45,7 @@ def op9_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return decontam.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return decontam.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"), spans=True)
 
 
 def queries() -> dict:
