@@ -3,12 +3,14 @@
 The automaton has one state per set of end places of item substrings. A document's words walk it; wherever the longest match reaches
 the window length, the window that ends there is a substring of some item, and its words are hit. Items shorter than the window count
 when they occur whole. Only stretches of words that all occur in items are walked. The automaton is built on the driver from the
-benchmark, whose size is checked against a documented bound, and broadcast.
+benchmark and broadcast. A benchmark above a bound is dealt into shards: one automaton each, one pass over the documents each, which
+adds its hit ranges and items to those of the passes before. A single item is never split, however long.
 
 Documents over the limit are removed; from those that stay, all hit spans are cut (first to last character of the words; what stands
 between words stays), and again where the words on both sides of a cut make a hit together.
 
-Null text has no words. Items without words or id, null texts and an empty benchmark contaminate nothing. Repeated rows and repeated items are each counted; extra columns are ignored (judge) or kept (remove).
+Null text has no words. Items without words, null texts and an empty benchmark contaminate nothing. An item without an id counts as
+one named "null". Repeated rows and repeated items are each counted; extra columns are ignored (judge) or kept (remove).
 """
 
 from __future__ import annotations
@@ -191,11 +193,11 @@ def merged(ranges: list) -> list:
 
 
 def shards(benchmark: DataFrame, most_bytes: int = MOST_BYTES) -> list[DataFrame]:
-    """The items with an id, in one part. A benchmark of over most_bytes of text is refused."""
+    """The items in parts of about most_bytes of text at most; copies of an item stay together."""
     size = benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    if size > most_bytes:
-        raise ValueError(f"the benchmark holds {size} bytes; the automaton is broadcast up to {most_bytes}")
-    return [benchmark.where("item_id is not null").select(F.col("item_id").cast("string"), "text")]
+    items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("item_id"), "text")
+    n = 1 if size <= most_bytes else -(-2 * size // most_bytes)
+    return [items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == i) for i in range(n)]
 
 
 def automaton(items: DataFrame, window: int = WINDOW) -> Automaton:

@@ -24,11 +24,12 @@ def made(seed):
     return items, texts
 
 
-@pytest.mark.parametrize("most_bytes", [64 << 20])
+@pytest.mark.parametrize("most_bytes", [64 << 20, 300])
 def test_hits_are_shown_and_cut(spark, most_bytes):
     items, texts = made(5)
-    docs, bench = frame(spark, texts), spark.createDataFrame(items, "item_id long, text string")
-    want = contamination(texts, items, 4)
+    docs, bench = frame(spark, texts), spark.createDataFrame([*items, (None, "lone passage that has no id")], "item_id long, text string")
+    want = contamination(texts, [*items, (None, "lone passage that has no id")], 4)
+    assert len(decontam.shards(bench, most_bytes)) == (1 if most_bytes > 300 else -(-2 * sum(len(t.encode()) for _, t in [*items, (0, "lone passage that has no id")]) // 300))
     found = rows_of(decontam.judge(docs, bench, 4, spans=True, most_bytes=most_bytes))
     for i, (text, w) in enumerate(zip(texts, want)):
         assert (found[i]["n_words"], found[i]["n_hit"], found[i]["n_items"], found[i]["contaminated"]) == (w[0], w[1], w[2], w[4])
@@ -42,6 +43,12 @@ def test_hits_are_shown_and_cut(spark, most_bytes):
         assert kept[i]["text"] is None or (len(WORD.findall(texts[i])) - want[i][1] >= w[0])
 
 
+def test_an_item_without_id_counts(spark):
+    bench = spark.createDataFrame([(None, "lone passage that has no id")], "item_id long, text string")
+    row = decontam.judge(frame(spark, ["here: lone passage that has no id."]), bench, spans=True).first()
+    assert (row["n_hit"], row["n_items"], row["spans"]) == (6, 1, "6:33")
+
+
 def test_query_has_the_spans(spark):
     found = rows_of(queries.op10_decontamination(spark, SF))
     assert all((r["n_hit"] > 0) == bool(r["spans"]) for r in found.values()) and len(found) == docs_of(spark).count()
