@@ -1,9 +1,9 @@
 """Quality classifier: random-indexing word vectors pooled per document, and a two-layer network with a calibrated temperature.
 
-Every word has a sparse ternary index vector drawn from its hash. A word's vector is the normalised sum of its neighbours' index
-vectors over the fitting texts; words not seen there have none of that part. The shape of a word (case, digits, symbols) has an index
-vector as well, so that unseen words still tell their shape. A document is the mean of its words' two parts plus a few measures of
-repetition and length. The network is fitted on a bounded sample of labelled rows (FIT_ROWS rows at most, by hash order), its temperature
+Every word has a sparse ternary index vector drawn from its hash. Words are hashed into a table of BUCKETS rows, in which every word of
+the corpus has its place (words that share a row share a vector); a row is the normalised sum of its words' neighbours' index vectors
+over all texts. The shape of a word (case, digits, symbols; its first 64 characters, six classes) has an index vector as well. A document is the mean of its words' two parts plus a few measures of
+repetition and length. The network alone is fitted on a bounded sample of labelled rows (FIT_ROWS rows at most, by hash order), its temperature
 on a quarter of that sample which it has not seen. Everything else covers all rows and whole texts.
 
 Null text is scored as empty text. Labelled ids without a document, null labels and repeated labels are skipped or used once each.
@@ -21,7 +21,9 @@ from pyspark.sql import functions as F
 from .common import in_batches
 
 FIT_ROWS = 6000
-WORDS = 20_000
+BUCKETS = 1 << 16
+SIZE = 64
+WINDOW = 2
 SEED = 11
 
 
@@ -50,64 +52,133 @@ def index_vectors(names: list[str], size: int, ones: int = 4):
     return (h % np.uint64(size)).astype(np.int64), np.where(h >> np.uint64(63), 1.0, -1.0)
 
 
+def bucket_of(word: str) -> int:
+    import xxhash
+
+    return xxhash.xxh64_intdigest(word, SEED) % BUCKETS
+
+
+class Buckets(dict):
+    """Word -> bucket, remembered up to a bound."""
+
+    def __missing__(self, word: str) -> int:
+        if len(self) > 300_000:
+            self.clear()
+        found = bucket_of(word)
+        if len(word) <= 64:
+            self[word] = found
+        return found
+
+
+def context_sums(texts, piece: int = 1 << 17):
+    """Per bucket, the summed index vectors of the words up to WINDOW places away, over the texts. Works through pieces of the words."""
+    import numpy as np
+
+    places, signs = index_vectors([str(i) for i in range(BUCKETS)], SIZE)
+    signs = signs.astype(np.float32)
+    sums, bucket = np.zeros(BUCKETS * SIZE, np.float32), Buckets()
+
+    def add(held):
+        ids = np.concatenate(held)
+        for start in range(0, len(ids), piece):
+            for step in range(1, WINDOW + 1):
+                a, b = ids[start : start + piece], ids[start + step : start + step + piece]
+                a = a[: len(b)]
+                both = (a >= 0) & (b >= 0)
+                a, b = a[both], b[both]
+                for x, y in ((a, b), (b, a)):
+                    for one in range(places.shape[1]):
+                        np.add.at(sums, x * SIZE + places[y, one], signs[y, one])
+
+    apart, held, n = np.full(WINDOW, -1), [], 0
+    for text in texts:
+        words = text.split()
+        held += [np.fromiter(map(bucket.__getitem__, words), np.int64, len(words)), apart]
+        n += len(words)
+        if n > piece:
+            add(held)
+            held, n = [], 0
+    add([*held, apart])
+    return sums.reshape(BUCKETS, SIZE)
+
+
+def contexts(docs: DataFrame):
+    """The normalised context table of all texts. Each task sums its own rows; rows meet by bucket, and BUCKETS of them reach the driver."""
+    import numpy as np
+
+    def run(batches):
+        import pyarrow as pa
+
+        sums = context_sums(t or "" for batch in batches for t in batch.column("text").to_pylist())
+        used = np.flatnonzero(np.any(sums, axis=1))
+        for at in np.array_split(used, max(1, len(used) // 4096)):
+            yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array([r.astype("<f4").tobytes() for r in sums[at]], pa.binary())], ["bucket", "sums"])
+
+    def total(table):
+        import pyarrow as pa
+
+        rows = np.frombuffer(b"".join(table.column("sums").to_pylist()), "<f4").reshape(-1, SIZE)
+        ids, place = np.unique(table.column("bucket").to_numpy(), return_inverse=True)
+        out = np.zeros((len(ids), SIZE))
+        np.add.at(out, place, rows)
+        return pa.Table.from_arrays([pa.array(ids, pa.int64()), pa.array([r.astype("<f4").tobytes() for r in out], pa.binary())], ["bucket", "sums"])
+
+    parts = in_batches(docs.select("text"), run, "bucket long, sums binary").withColumn("part", F.col("bucket") % 64)
+    found = parts.groupBy("part").applyInArrow(total, "bucket long, sums binary").collect()
+    table = np.zeros((BUCKETS, SIZE), np.float32)
+    for r in found:
+        table[r["bucket"]] = np.frombuffer(r["sums"], "<f4")
+    return table / np.maximum(np.linalg.norm(table, axis=1, keepdims=True), 1e-9)
+
+
 class Vectors:
-    """The word table: rows of known words, then rows of shapes for all other words."""
+    """The rows of a word: its bucket's context, and its shape's index vector."""
+
+    def __init__(self, context):
+        import numpy as np
+
+        self.context = np.asarray(context, np.float32)
+        self.shapes: dict[str, int] = {}
+        self.own = np.zeros((0, SIZE), np.float32)
+        self.bucket, self.shape = Buckets(), {}
 
-    def __init__(self, texts: list[str], size: int = 64, window: int = 2):
+    def shape_row(self, word: str) -> int:
+        """The row of a word's shape, made when the shape is first met."""
         import numpy as np
 
-        counts: dict[str, int] = {}
-        tokens = [t.split() for t in texts]
-        for words in tokens:
-            for w in words:
-                counts[w] = counts.get(w, 0) + 1
-        known = sorted((w for w, n in counts.items() if n >= 5), key=lambda w: (-counts[w], w))[:WORDS]
-        self.rows = {w: i for i, w in enumerate(known)}
-        shapes = sorted({shape_of(w) for w in counts})
-        self.shapes = {s: len(known) + i for i, s in enumerate(shapes)}
-        self.other = len(known) + len(shapes)
-        context = np.zeros(len(known) * size)
-        places, signs = index_vectors(known, size)
-        for words in tokens:
-            ids = np.fromiter((self.rows.get(w, -1) for w in words), np.int64, len(words))
-            for step in range(1, window + 1):
-                for a, b in ((ids[:-step], ids[step:]), (ids[step:], ids[:-step])):
-                    both = (a >= 0) & (b >= 0)
-                    a_, b_ = a[both], b[both]
-                    flat = (a_[:, None] * size + places[b_]).ravel()
-                    np.add.at(context, flat, signs[b_].ravel())
-        context = context.reshape(-1, size)
-        context /= np.maximum(np.linalg.norm(context, axis=1, keepdims=True), 1e-9)
-        self.table = np.zeros((self.other + 1, 2 * size), np.float32)
-        self.table[: len(known), :size] = context
-        places, signs = index_vectors([*shapes, "?"], size)
-        own = np.zeros((len(shapes) + 1, size))
-        np.add.at(own, (np.arange(len(own))[:, None], places), signs)
-        self.table[len(known) :, size:] = own
-        for w, i in self.rows.items():
-            self.table[i, size:] = own[self.shapes[shape_of(w)] - len(known)]
-        self.memo: dict[str, int] = {}
-
-    def row_of(self, word: str) -> int:
-        if len(self.memo) > 300_000:
-            self.memo.clear()
-        found = self.rows.get(word)
+        if len(self.shape) > 300_000:
+            self.shape.clear()
+        name = shape_of(word)
+        found = self.shapes.get(name)
         if found is None:
-            found = self.shapes.get(shape_of(word), self.other)
+            found = self.shapes[name] = len(self.shapes)
+            if found >= len(self.own):
+                self.own = np.concatenate([self.own, np.zeros((max(64, len(self.own)), SIZE), np.float32)])
+            (at,), (sign,) = index_vectors([name], SIZE)
+            np.add.at(self.own[found], at, sign.astype(np.float32))
         if len(word) <= 64:
-            self.memo[word] = found
+            self.shape[word] = found
         return found
 
+    def own_mean(self, words: list[str]):
+        import numpy as np
+
+        if len(self.shapes) > 20_000:  # rows come from the names' hashes, so they can be forgotten and made again
+            self.shapes, self.shape, self.own = {}, {}, self.own[:0]
+        known = self.shape.get
+        ids = np.fromiter((i if (i := known(w)) is not None else self.shape_row(w) for w in words), np.int64, len(words))
+        return self.own[ids].mean(0)
+
     def pool(self, text: str):
         import numpy as np
 
         words = text.split()
-        n, width = len(words), self.table.shape[1]
+        n, width = len(words), 2 * SIZE
         out = np.zeros(width + 4)
         if n:
-            known = self.memo.get
-            ids = np.fromiter((i if (i := known(w)) is not None else self.row_of(w) for w in words), np.int64, n)
-            out[:width] = self.table[ids].mean(0)
+            ids = np.fromiter(map(self.bucket.__getitem__, words), np.int64, n)
+            out[:SIZE] = self.context[ids].mean(0)
+            out[SIZE:width] = self.own_mean(words)
             lines = text.split("\n")
             out[width:] = sum(map(eq, words, words[1:])) / n, len(set(words)) / n, np.log1p(n), 1 - len(set(lines)) / len(lines)
         return out
@@ -157,12 +228,12 @@ class Network:
 
 
 class Model:
-    def __init__(self, texts: list[str], labels: list[int]):
+    def __init__(self, texts: list[str], labels: list[int], context):
         import numpy as np
 
         if len(set(labels)) < 2:
             raise ValueError("labelled rows of both kinds are needed")
-        self.vectors = Vectors(texts)
+        self.vectors = Vectors(context)
         self.network = Network(np.array([self.vectors.pool(t) for t in texts]), np.array(labels, float))
 
     def scores(self, texts: list[str]):
@@ -172,12 +243,12 @@ class Model:
 
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Model:
-    """Learns from at most `rows` labelled documents that are not held out, those of the smallest hashes."""
+    """Learns from at most `rows` labelled documents that are not held out, those of the smallest hashes; word vectors from all texts."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "quality").where(F.col("quality").isin(0, 1) & ~held_out(F.col("doc_id")))
     chosen = known.dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     sample = texts.join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]).orderBy("doc_id").collect()  # FIT_ROWS texts at most
-    return Model([r["text"] for r in sample], [r["quality"] for r in sample])
+    return Model([r["text"] for r in sample], [r["quality"] for r in sample], contexts(docs) if len({r["quality"] for r in sample}) > 1 else None)
 
 
 def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFrame:
