@@ -3,7 +3,8 @@
 A text is lower-cased and reduced to its words. At every anchor, the next CHAIN words that are not stop words make a signature with it.
 A text with fewer than LEAST such signatures takes all runs of three words instead, and a text of fewer than three words itself. The
 fingerprint is the sorted list of the distinct signatures' 40-bit hashes; likeness is the Jaccard similarity of two such sets (two
-empty sets are alike).
+empty sets are alike). A text below LEAST keeps its few spots beside; likeness across the limit compares the kind that both sides
+hold, spots with spots, so that near copies on either side of LEAST stay alike.
 
 Null text is empty; equal texts have equal fingerprints; repeated rows follow one another by text; extra columns are ignored; an empty
 table gives an empty result. A null doc_id sorts first.
@@ -56,7 +57,7 @@ def normalised(text: Column) -> Column:
 
 
 def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
-    """Adds the sorted distinct signature hashes of a text column."""
+    """Adds the sorted distinct signature hashes of a text column, and as <out>_few those of its spots where these are fewer than LEAST."""
     plain, spots = f"{out}_plain", f"{out}_spots"
     df = df.withColumn(plain, normalised(F.col(text)))
     df = df.withColumn(spots, F.regexp_extract_all(plain, F.lit(SPOT), F.lit(1)))
@@ -65,7 +66,9 @@ def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
     content = lambda s: F.when(skipped(s), F.regexp_replace(s, f"(?<= ){SKIP}", "")).otherwise(s)
     triples = F.regexp_extract_all(plain, F.lit(TRIPLE), F.lit(1))
     chains = F.when(F.size(spots) >= LEAST, F.transform(spots, content)).when(F.size(F.split(plain, " ")) > 3, triples).when(F.length(plain) > 0, F.array(plain)).otherwise(F.array().cast(NO_STRINGS))
-    return df.withColumn(out, F.sort_array(F.array_distinct(F.transform(chains, lambda s: F.shiftrightunsigned(F.xxhash64(s), 24))))).drop(plain, spots)
+    hashed = lambda c: F.sort_array(F.array_distinct(F.transform(c, lambda s: F.shiftrightunsigned(F.xxhash64(s), 24))))
+    few = F.when(F.size(spots) < LEAST, hashed(F.transform(spots, content)))
+    return df.withColumn(out, hashed(chains)).withColumn(f"{out}_few", few).drop(plain, spots)
 
 
 def fingerprint(signatures: Column) -> Column:
@@ -78,6 +81,12 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(whole == 0, F.lit(1.0)).otherwise(both / whole)
 
 
+def likeness_across(a: Column, few_a: Column, b: Column, few_b: Column) -> Column:
+    """Likeness by the kind of signature that both sides hold; few_a and few_b are the spots of texts below LEAST, null for others."""
+    one_side = few_a.isNull() != few_b.isNull()
+    return F.when(one_side, likeness(F.coalesce(few_a, a), F.coalesce(few_b, b))).otherwise(likeness(a, b))
+
+
 def with_next(docs: DataFrame, more: Callable[[DataFrame], DataFrame], rows_each: int = 1000) -> DataFrame:
     """Applies `more` to the rows of (doc_id, text) and adds next_<column> of the next row by doc_id, then text; the first row's for the last.
 
@@ -101,7 +110,8 @@ def with_next(docs: DataFrame, more: Callable[[DataFrame], DataFrame], rows_each
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
+    """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next; and across_edited, across_next, which
+    differ from near_* only where one text has LEAST spots and the other has not."""
     own = with_next(documents(docs), lambda rows: with_signatures(rows, "text", "signatures"))
     n = F.char_length("text")
     quarter = F.floor(n / 4).cast("int")
@@ -110,19 +120,33 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     return both.select(
         "doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), fingerprint(F.col("signatures")).alias("fingerprint"), fingerprint(F.col("edited_signatures")).alias("edited_fingerprint"),
         likeness(F.col("signatures"), F.col("edited_signatures")).alias("near_edited"), likeness(F.col("signatures"), F.col("next_signatures")).alias("near_next"),
+        likeness_across(F.col("signatures"), F.col("signatures_few"), F.col("edited_signatures"), F.col("edited_signatures_few")).alias("across_edited"),
+        likeness_across(F.col("signatures"), F.col("signatures_few"), F.col("next_signatures"), F.col("next_signatures_few")).alias("across_next"),
     )
 
 
-def near_pairs(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame]:
+def near_pairs(docs: DataFrame, percent: int = 80, across: bool = False) -> tuple[DataFrame, DataFrame]:
     """Pairs (a, b, near) of classes of equal fingerprints with Jaccard similarity of percent or more, and membership (doc_id, class_id).
 
-    Sets are dealt by length classes in which the longest is 1/t of the shortest, so only neighbouring classes can meet; within these,
+    With across, also the pairs of a class below LEAST and one above whose spots are that similar. Sets are dealt by length classes in which the longest is 1/t of the shortest, so only neighbouring classes can meet; within these,
     sets meet at the rarest signatures that their length obliges them to share, and lengths and places prune before sets are compared.
     """
-    rows = with_signatures(documents(docs), "text", "signatures").where("doc_id is not null").select("doc_id", "signatures")
+    rows = with_signatures(documents(docs), "text", "signatures").where("doc_id is not null").select("doc_id", "signatures", "signatures_few")
     rows = written(rows.where(F.size("signatures") > 0), "spot-rows")
-    classes = written(rows.groupBy("signatures").agg(F.min("doc_id").alias("class_id")), "spot-classes")
+    classes = written(rows.groupBy("signatures").agg(F.min("doc_id").alias("class_id"), F.min("signatures_few").alias("few")), "spot-classes")
     members = rows.join(classes, "signatures").select("doc_id", "class_id")
+    near = _alike(classes.select("class_id", "signatures"), percent)
+    if across:
+        short = F.col("few").isNotNull()
+        spots = classes.select("class_id", F.coalesce("few", "signatures").alias("signatures"), short.alias("short")).where((F.size("signatures") > 0) & (F.size("signatures") * percent <= 100 * LEAST))
+        kinds = lambda c: spots.select(F.col("class_id").alias(c), F.col("short").alias(f"short_{c}"))
+        mixed = _alike(spots.select("class_id", "signatures"), percent).join(kinds("a"), "a").join(kinds("b"), "b")
+        near = near.unionByName(mixed.where("short_a != short_b").select("a", "b", "near"))
+    return near, members
+
+
+def _alike(classes: DataFrame, percent: int) -> DataFrame:
+    """a, b, near of the sets (class_id, signatures) with Jaccard similarity of percent or more."""
     entries = classes.select("class_id", F.size("signatures").alias("n"), F.explode("signatures").alias("signature"))
     counted = entries.groupBy("signature").agg(F.count("*").alias("df")).where("df > 1")
     ranked = entries.join(counted, "signature", "left").withColumn("df", F.coalesce("df", F.lit(1)))
@@ -138,4 +162,4 @@ def near_pairs(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     pairs = left.join(right, ["signature", "band"]).where(ordered & fits).select("a", "b").distinct()
     sets = lambda c: classes.select(F.col("class_id").alias(c), F.col("signatures").alias(f"set_{c}"))
     near = pairs.join(sets("a"), "a").join(sets("b"), "b").select("a", "b", likeness(F.col("set_a"), F.col("set_b")).alias("near"))
-    return near.where(F.col("near") * 100 >= percent), members
+    return near.where(F.col("near") * 100 >= percent)
