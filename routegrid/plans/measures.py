@@ -1,4 +1,4 @@
-"""Measures of the experiments: explored nodes free of tie order, estimate quality, grouped reports, wall time."""
+"""Measures of the experiments: explored nodes free of tie order, grouped reports, wall time."""
 
 from __future__ import annotations
 
