@@ -17,7 +17,7 @@ def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ngram_lm.score(table(spark, sf_dir, "documents"))
+    return ngram_lm.score(table(spark, sf_dir, "documents"), order=3, least=1)
 
 
 def op4_spot_signatures(spark: SparkSession, sf_dir: str) -> DataFrame:
