@@ -1,10 +1,12 @@
 """Personal data: four base patterns, and identifiers that contexts learnt from them disclose. Built-in functions only.
 
-Bootstrapping: every identifier-like token is a candidate, and those inside base spans are the seeds. The one or two words to the left
-of a candidate are its patterns. A pattern's confidence is the summed score of the values at its occurrences over how often its words
+Bootstrapping: every identifier-like token of LEAST_CHARS characters or more is a candidate, and those that meet base spans are the
+seeds. The one or two words to the left of a candidate, as far as they stand within CONTEXT_CHARS characters, are its patterns; the part
+of the candidate's own word that precedes it counts as a word. A pattern's confidence is the summed score of the values at its occurrences over how often its words
 stand, as whole words, in the texts concerned (so common words never get far). Both count occurrences over distinct texts: a text counts
 once however often it is repeated. A value's score is the best confidence of its patterns, 1 for seeds. After a few rounds, candidates
-that a confident pattern points at become spans of kind ctx. Base spans always stay.
+that a confident pattern points at become spans of kind ctx. Base spans always stay. Patterns take whatever never needs giving back at once
+(possessively), and places, contexts and counts are found in passes over a text, so long runs and many hits cost no more than their length.
 
 Null text is empty and holds nothing. Repeated rows each get their spans; a null doc_id stays null; extra columns are ignored; an
 empty table gives an empty result.
@@ -16,24 +18,24 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import documents, written
-from .spans import SPAN, joined, placed, with_spans
+from .spans import SPAN, joined, placed, running, with_spans
 
 #: The base patterns, possessive where nothing is ever given back, started only where a run of their class starts.
-EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)+"
+EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
 IP = r"(?:\G|(?<![0-9]))[0-9]++(?:\.[0-9]++){3}"
-CARD = r"[0-9](?:[ -]?[0-9]){11,}"
+CARD = r"[0-9](?:[ -]?[0-9]){11,}+"
 PHONE = r"\+[0-9][ ().0-9-]+[0-9]"
 OCTETS = r"^0*(25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(\.0*(25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])){3}$"
 #: Identifier-like: a run of word characters that holds a digit or an at sign.
 CANDIDATE = r"(?<![A-Za-z0-9@._+/-])[A-Za-z._+/-]*+[0-9@][A-Za-z0-9@._+/-]*+"
 LEAST_CHARS = 6
-#: Last character of words that a candidate can only follow after white space.
-INNER = "[A-Za-z0-9@._+/-]$"
-
-
-def spaced(text: Column) -> Column:
-    """White space doubled, so that neighbouring words do not share the space between them."""
-    return F.regexp_replace(text, r"\s", "  ")
+CONTEXT_CHARS = 80
+#: Texts are cut into blocks of so many characters, where a context is looked up.
+TEXT_BLOCK = 512
+#: The part of a word up to the last character that a candidate cannot hold, where such a one follows.
+LEAD = r"^(.*[^A-Za-z0-9@._+/-])[A-Za-z0-9@._+/-]"
+#: A context's line, and behind it the lines of its occurrences.
+COUNTED = r"(?m)^([^\t\n]++)\n(?:\1\t\n)*+"
 
 
 def luhn(hit: Column) -> Column:
@@ -44,7 +46,7 @@ def luhn(hit: Column) -> Column:
         d = F.substring(digits, n - i + 1, F.lit(1)).cast("int")
         return total + F.when(i % 2 == 1, d).otherwise(2 * d - F.when(d > 4, 9).otherwise(0))
 
-    return n.between(12, 19) & (F.aggregate(F.sequence(F.lit(1), n), F.lit(0), add) % 10 == 0)
+    return F.when(n.between(12, 19), F.aggregate(F.sequence(F.lit(1), n), F.lit(0), add) % 10 == 0).otherwise(False)
 
 
 KINDS = [
@@ -61,32 +63,81 @@ def base_spans(docs: DataFrame) -> DataFrame:
     return with_spans(documents(docs), KINDS)
 
 
+def _seeds(df: DataFrame) -> DataFrame:
+    """Adds marks: per candidate, how many base spans it meets, which are those that start before its end, less those that end by its start.
+
+    Both numbers are running sums over all places in order, one in the lower half of a long and one in the upper.
+    """
+    some = (F.size("cand") > 0) & (F.size("base") > 0)
+    place = lambda at, turn, n: F.struct(at.alias("at"), F.lit(turn).alias("turn"), F.lit(n).cast("long").alias("n"))
+    base_end, cand_end, base_start, cand_start = range(4)  # the order at one place
+    places = F.concat(
+        F.transform("base", lambda s: place(s["end"], base_end, 1 << 32)), F.transform("base", lambda s: place(s["start"], base_start, 1)),
+        F.transform("cand", lambda s: place(s["end"], cand_end, 0)), F.transform("cand", lambda s: place(s["start"], cand_start, 0)),
+    )
+    df = df.withColumn("places", F.when(some, F.sort_array(places)).otherwise(F.array().cast("array<struct<at:int,turn:int,n:bigint>>")))
+    df = running(df.withColumn("steps", F.transform("places", lambda p: p["n"])), "steps", "sums", lambda x, y: x + y, 0)
+    df = df.withColumn("turns", F.zip_with("places", "sums", lambda p, n: F.struct(p["turn"].alias("turn"), n.alias("n"))))
+    of = lambda turn: F.filter("turns", lambda t: t["turn"] == turn)
+    met = F.zip_with(of(cand_end), of(cand_start), lambda e, s: F.pmod(e["n"], F.lit(1 << 32)) - F.shiftright(s["n"], 32))
+    return df.withColumn("marks", F.when(some, met).otherwise(F.transform("cand", lambda c: F.lit(0).cast("long")))).drop("places", "steps", "sums", "turns")
+
+
 def _candidates(df: DataFrame) -> DataFrame:
-    """Adds cands: place, value, whether a base span covers it, its context patterns and how often their words stand in the text."""
-    text, low = F.col("text"), F.col("low")
+    """Adds cands (place, value, whether a base span meets it, its context patterns) and stood (how often the words of each of the text's
+    patterns stand in it as whole words)."""
+    text = F.col("text")
     df = df.withColumn("found", F.regexp_extract_all("text", F.lit(CANDIDATE), F.lit(0)))
-    df = df.withColumn("cand", F.filter(placed(text, F.col("found"), CANDIDATE, "ctx", len(KINDS)), lambda s: F.char_length(s["hit"]) >= LEAST_CHARS)).drop("found")
-    df = df.withColumn("low", F.when(F.size("cand") > 0, F.lower(text)))
-    df = df.withColumn("wide", F.concat(F.lit(" "), spaced(low), F.lit(" ")))
-
-    def describe(s: Column) -> Column:
-        before = F.substring(low, F.greatest(s["start"] - 79, F.lit(1)), F.least(s["start"], F.lit(80)))
-        one = F.regexp_extract(before, r"(\S+)\s*$", 1)
-        two = F.regexp_extract(before, r"(\S+\s+\S+)\s*$", 1)
-        words = F.filter(F.array(one, two), lambda w: F.char_length(w) > 1)
-        whole = lambda w: F.concat(F.lit(" "), spaced(w), F.when(w.rlike(INNER), F.lit(" ")).otherwise(F.lit("")))
-        times = lambda w: ((F.char_length("wide") - F.char_length(F.replace(F.col("wide"), whole(w), F.lit("")))) / F.char_length(whole(w))).cast("long")
-        seed = F.exists(F.concat(*BASE), lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
-        return F.struct(s["start"].alias("start"), s["end"].alias("end"), F.lower(s["hit"]).alias("value"), seed.alias("seed"), F.transform(words, lambda w: F.struct(w.alias("words"), times(w).alias("times"))).alias("patterns"))
-
-    return df.withColumn("cands", F.when(F.size("cand") > 0, F.transform("cand", describe))).drop("low", "wide", "cand")
-
-
-def bootstrap(cands: DataFrame, rounds: int = 2, confidence: float = 0.8, support: int = 3) -> DataFrame:
-    """words, value of every candidate that a confident pattern points at. cands: text_hash, start, value, seed, words, times."""
-    once = cands.groupBy("text_hash", "words", "value", "start").agg(F.max(F.col("seed").cast("double")).alias("score"), F.max("times").alias("times"))
-    per_text = once.groupBy("text_hash", "words", "value").agg(F.max("score").alias("score"), F.max("times").alias("times"), F.count("*").alias("n"))
-    share = per_text.groupBy("text_hash", "words").agg(F.greatest(F.max("times"), F.sum("n")).alias("times"))
+    df = placed(df, "text", "found", CANDIDATE, "ctx", len(KINDS), "every").withColumn("cand", F.filter("every", lambda s: F.char_length(s["hit"]) >= LEAST_CHARS)).drop("found", "every")
+    df = df.withColumn("base", F.concat(*BASE))
+    df = _seeds(df)
+    some = F.size("cand") > 0
+    df = df.withColumn("blocks", F.when(some, F.regexp_extract_all("text", F.lit(f"(?s).{{1,{TEXT_BLOCK}}}"), F.lit(0))))
+
+    def describe(s: Column, met: Column) -> Column:
+        block = F.floor(s["start"] / TEXT_BLOCK).cast("int")
+        first = F.greatest(block - 1, F.lit(0))
+        near = F.concat(F.element_at("blocks", first + 1), F.when(block > 0, F.element_at("blocks", block + 1)).otherwise(""))
+        at = s["start"] - first * TEXT_BLOCK
+        before = F.lower(F.substring(near, F.greatest(at - CONTEXT_CHARS + 1, F.lit(1)), F.least(at, F.lit(CONTEXT_CHARS))))
+        return F.struct(s["start"].alias("start"), s["end"].alias("end"), F.lower(s["hit"]).alias("value"), (met > 0).alias("seed"), before.alias("before"))
+
+    last_words = lambda c: F.filter(F.split(c["before"], r"\s+"), lambda w: w != "")
+    df = df.withColumn("cands", F.when(some, F.zip_with("cand", "marks", describe)))
+    df = df.withColumn("cands", F.transform("cands", lambda c: c.withField("before", last_words(c))))
+
+    def patterns(c: Column) -> Column:
+        n = F.size(c["before"])
+        one, two = F.element_at(c["before"], -1), F.concat_ws(" ", F.slice(c["before"], n - 1, 2))
+        words = F.when(n > 1, F.array(one, two)).when(n == 1, F.array(one)).otherwise(F.array().cast("array<string>"))
+        return F.struct(c["start"], c["end"], c["value"], c["seed"], F.filter(words, lambda w: F.char_length(w) > 1).alias("words"))
+
+    df = df.withColumn("cands", F.transform("cands", patterns)).drop("cand", "marks", "blocks", "base")
+    wanted = F.array_distinct(F.flatten(F.transform("cands", lambda c: c["words"])))
+    df = df.withColumn("wanted", wanted).withColumn("tokens", F.when(F.size("wanted") > 0, F.filter(F.split(F.regexp_replace(F.lower(text), r"[\x00-\x08]", " "), r"\s+"), lambda w: w != "")))
+    df = df.withColumn("tokens", F.when(F.col("tokens").isNotNull() & (F.size("tokens") > 0), F.zip_with(F.concat(F.array(F.lit("")), F.slice("tokens", 1, F.size("tokens") - 1)), F.col("tokens"), lambda p, w: F.struct(p.alias("p"), w.alias("w")))))
+    lead = lambda w: F.regexp_extract(w, LEAD, 1)
+    forms = F.flatten(F.transform("tokens", lambda t: F.transform(F.filter(F.array(t["w"], lead(t["w"])), lambda w: w != ""), lambda w: F.struct(t["p"].alias("p"), w.alias("w")))))
+    df = df.withColumn("forms", forms)
+    lines = F.concat(F.transform("wanted", lambda w: F.regexp_replace(w, r"[\x00-\x08]", " ")), F.transform("forms", lambda f: F.concat(f["w"], F.lit("\t"))), F.transform(F.filter("forms", lambda f: f["p"] != ""), lambda f: F.concat(f["p"], F.lit(" "), f["w"], F.lit("\t"))))
+    df = df.withColumn("sheet", F.concat(F.array_join(F.sort_array(lines), "\n"), F.lit("\n"))).drop("forms", "tokens", "wanted")
+    runs = F.regexp_extract_all("sheet", F.lit(COUNTED), F.lit(0))
+
+    def counted(run: Column) -> Column:
+        words = F.substring_index(run, "\n", 1)
+        n = F.char_length(words)
+        return F.struct(words.alias("words"), ((F.char_length(run) - n - 1) / (n + 2)).cast("long").alias("times"))
+
+    return df.withColumn("stood", F.transform(runs, counted)).drop("sheet")
+
+
+def bootstrap(cands: DataFrame, counts: DataFrame, rounds: int = 2, confidence: float = 0.8, support: int = 3) -> DataFrame:
+    """words, value of every candidate that a confident pattern points at. cands: text_hash, start, value, seed, words; counts: text_hash,
+    words, times."""
+    once = cands.groupBy("text_hash", "words", "value", "start").agg(F.max(F.col("seed").cast("double")).alias("score"))
+    per_text = once.groupBy("text_hash", "words", "value").agg(F.max("score").alias("score"), F.count("*").alias("n"))
+    own = per_text.select("text_hash", "words", "n", F.lit(0).cast("long").alias("times")).unionByName(counts.select("text_hash", "words", F.lit(0).cast("long").alias("n"), "times"))
+    share = own.groupBy("text_hash", "words").agg(F.greatest(F.max("times"), F.sum("n")).alias("times"))
     stood = share.groupBy("words").agg(F.sum("times").alias("stood"))
     edges = written(per_text.groupBy("words", "value").agg(F.max("score").alias("score"), F.sum("n").alias("n")), "pii-edges")
     stood = written(stood, "pii-contexts")
@@ -107,12 +158,13 @@ def find_personal_data(docs: DataFrame, rounds: int = 2, confidence: float = 0.8
         F.xxhash64("text").alias("text_hash"),
         *(F.size(k).cast("long").alias(f"n_{k}") for k in BASE),
         F.transform(F.concat(*BASE), lambda s: s.withField("hit", F.lit(None).cast("string"))).alias("base"),
-        "cands",
+        "cands", "stood",
     )
     seen = written(seen, "pii-seen")
     rows = seen.where(F.col("cands").isNotNull()).select("doc_id", "text_hash", F.explode("cands").alias("c")).select("doc_id", "text_hash", "c.*")
-    rows = rows.select("doc_id", "text_hash", "start", "end", "value", "seed", F.explode("patterns").alias("p")).select("*", "p.words", "p.times").drop("p")
-    trusted = bootstrap(rows, rounds, confidence, support)
+    rows = rows.select("doc_id", "text_hash", "start", "end", "value", "seed", F.explode("words").alias("words"))
+    counts = seen.where(F.col("stood").isNotNull()).select("text_hash", F.explode("stood").alias("s")).select("text_hash", "s.*")
+    trusted = bootstrap(rows, counts, rounds, confidence, support)
     one = F.struct("start", F.lit(len(KINDS)).alias("ord"), "end", F.lit("ctx").alias("kind"), F.lit(None).cast("string").alias("hit"))
     more = rows.where(~F.col("seed")).join(trusted, ["words", "value"], "left_semi").groupBy("doc_id", "text_hash").agg(F.collect_set(one).alias("more"))
     s, m = seen.alias("s"), more.alias("m")

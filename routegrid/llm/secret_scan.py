@@ -11,15 +11,16 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import written
+from .common import in_batches, written
 from .spans import SPAN, joined, with_spans
 
 #: The base patterns. Runs of hex and of key characters are maximal, so their least length can stand in the pattern.
 ASSIGN = r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]{16,}"
 HEX = r"[0-9a-f]{24,}"
-FORMAT = r"gh[pousr]_[A-Za-z0-9]{36,}|xox[abprs]-[A-Za-z0-9-]{10,}|sk_live_[A-Za-z0-9]{16,}|eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]+|-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----"
+FORMAT = r"gh[pousr]_[A-Za-z0-9]{36,}|xox[abprs]-[A-Za-z0-9-]{10,}|sk_live_[A-Za-z0-9]{16,}|(?<![A-Za-z0-9_-])eyJ[A-Za-z0-9_-]{8,}+\.eyJ[A-Za-z0-9_-]{8,}+\.[A-Za-z0-9_-]+|-----BEGIN (?:(?!PRIVATE KEY)[A-Z0-9]++ )*+PRIVATE KEY-----"
 
 
 def value_of(hit: Column) -> Column:
@@ -77,31 +78,40 @@ def find_secrets(docs: DataFrame, owner: str = "source", repository: tuple[str,
 def redact(docs: DataFrame, owner: str = "source", repository: tuple[str, ...] = ("source", "lang"), owners: int = 3) -> DataFrame:
     """docs with every secret cut out of its text: live-looking ones become [SECRET], widely copied ones [EXAMPLE_SECRET].
 
-    Same columns and rows; n_chars, where there is one, follows the new text; a null text stays null.
+    Same columns and rows; n_chars, where there is one, follows the new text; a null text stays null. Rows without secrets go past the
+    joins; only marked rows meet the values that are widely copied, and their texts are cut in one pass each.
     """
     columns = docs.columns
     names = {"owner": F.coalesce(F.col(owner).cast("string"), F.lit("\0")), "repository": F.to_json(F.struct(*repository))}
     plain = docs.select(F.struct(*columns).alias("row"), "text", *(v.alias(f"own_{k}") for k, v in names.items()))
     seen = scan(plain)
-    spans = F.array_sort(F.concat(*(k for k, *_ in KINDS)))
+    spans = F.sort_array(F.concat(*(k for k, *_ in KINDS)))
     marks = F.transform(spans, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.sha2(F.when(s["kind"] == "assign", value_of(s["hit"])).otherwise(s["hit"]), 256).alias("value")))
     seen = written(seen.select("row", "own_owner", "own_repository", marks.alias("marks")), "secrets-marked")
     rows = seen.where(F.size("marks") > 0).select(F.col("own_owner").alias("owner"), F.col("own_repository").alias("repository"), F.explode(F.array_distinct(F.transform("marks", lambda m: m["value"]))).alias("value"))
     copied = ownership(rows, owners).where("copied").select("value")
-    key = lambda: F.xxhash64(F.col("row.doc_id"), F.col("row.text"))
-    judged = seen.where(F.size("marks") > 0).select(key().alias("key"), F.explode(F.array_distinct(F.transform("marks", lambda m: m["value"]))).alias("value"))
+    marked = seen.where(F.size("marks") > 0).withColumn("key", F.xxhash64(F.col("row.doc_id"), F.col("row.text")))
+    judged = marked.select("key", F.explode(F.array_distinct(F.transform("marks", lambda m: m["value"]))).alias("value"))
     judged = judged.distinct().join(copied, "value", "left_semi").groupBy("key").agg(F.collect_set("value").alias("examples"))
-
-    def cut(state: Column, m: Column) -> Column:
-        text, at = F.col("row.text"), state["at"]
-        gap = F.substring(text, at + 1, F.greatest(m["start"] - at, F.lit(0)))
-        mark = F.when(F.array_contains(F.coalesce("examples", F.array().cast("array<string>")), m["value"]), "[EXAMPLE_SECRET]").otherwise("[SECRET]")
-        out = F.when(m["start"] < at, state["out"]).otherwise(F.concat(state["out"], gap, mark))
-        return F.struct(F.greatest(m["end"], at).alias("at"), out.alias("out"))
-
-    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-    text = F.aggregate("marks", zero, cut, lambda s: F.concat(s["out"], F.substring(F.col("row.text"), s["at"] + 1, F.char_length(F.col("row.text")))))
-    clean = seen.withColumn("key", F.when(F.size("marks") > 0, key())).join(judged, "key", "left")
-    clean = clean.withColumn("new_text", F.when(F.size("marks") > 0, text).otherwise(F.col("row.text")))
+    sides = marked.join(judged, "key", "left").select("row", F.col("row.text").alias("text"), F.transform("marks", lambda m: F.struct(m["start"].alias("start"), m["end"].alias("end"), F.array_contains("examples", m["value"]).alias("example"))).alias("marks"))
+    schema = T.StructType([sides.schema["row"], T.StructField("new_text", T.StringType())])
+    cut = in_batches(sides, _without_marks, schema)
     new = {"text": F.col("new_text"), "n_chars": F.char_length("new_text").cast(dict(docs.dtypes).get("n_chars", "long"))}
-    return clean.select(*(new.get(c, F.col(f"row.`{c}`")).alias(c) for c in columns))
+    rest = seen.where(F.size("marks") == 0).select(*(F.col(f"row.`{c}`").alias(c) for c in columns))
+    return rest.unionByName(cut.select(*(new.get(c, F.col(f"row.`{c}`")).alias(c) for c in columns)))
+
+
+def _without_marks(batches):
+    """row and new_text: the text without its marks, which ascend by start; a mark that starts inside another only lengthens the cut."""
+    import pyarrow as pa
+
+    for batch in batches:
+        texts = []
+        for text, marks in zip(batch.column("text").to_pylist(), batch.column("marks").to_pylist()):
+            out, at = [], 0
+            for m in marks:
+                if m["start"] >= at:
+                    out += [text[at : m["start"]], "[EXAMPLE_SECRET]" if m["example"] else "[SECRET]"]
+                at = max(at, m["end"])
+            texts.append("".join([*out, text[at:]]))
+        yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(texts, pa.string())], ["row", "new_text"])
