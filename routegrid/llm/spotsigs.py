@@ -48,6 +48,12 @@ def _either(words: tuple[str, ...]) -> str:
 SKIP = f"(?:{_either(WORDS)} )*+"
 #: The chain is looked ahead at, so that chains may overlap; every word ends with a space.
 SPOT = f"(?<![^ ])(?=({_either(ANCHORS)} " + f"{SKIP}[^ ]++ " * CHAIN + "))"
+#: A whole run of stop words with the chain behind it, if there is one; the search goes on behind the run.
+RUN = f"(?<![^ ])(?=((?:{_either(WORDS)} )++(?:[^ ]++ " + f"{SKIP}[^ ]++ " * (CHAIN - 1) + f")?+))(?:{_either(WORDS)} )++"
+LEADING = f"^(?:{_either(WORDS)} )*+"
+#: From so many stop words in a row on, a text's spots are read run by run: SPOT scans the rest of a run again at each of its anchors.
+LONG_RUN = 32
+CROWDED = f"(?<![^ ])(?:{_either(WORDS)} ){{{LONG_RUN}}}+"
 TRIPLE = r"(?<![^ ])(?=([^ ]++ [^ ]++ [^ ]++ ))"
 
 
@@ -56,14 +62,23 @@ def normalised(text: Column) -> Column:
     return F.ltrim(F.regexp_replace(F.concat(F.lower(text), F.lit(" ")), r"[^\p{L}\p{N}]+", " "))
 
 
+def run_spots(plain: Column) -> Column:
+    """The spots, run by run: every anchor of a run of stop words with the chain that follows the run, repeats within a run once, and
+    those with an empty chain left out. The number of spots can be lower than SPOT's by these repeats only."""
+    runs = F.transform(F.regexp_extract_all(plain, F.lit(RUN), F.lit(1)), lambda r: F.struct(F.regexp_extract(r, LEADING, 0).alias("run"), F.regexp_replace(F.regexp_replace(r, LEADING, ""), f"(?<= ){SKIP}", "").alias("chain")))
+    anchors = lambda r: F.filter(F.array_distinct(F.split(r["run"], " ")), lambda w: F.length(w) > 1)
+    return F.flatten(F.transform(F.filter(runs, lambda r: r["chain"] != ""), lambda r: F.transform(anchors(r), lambda w: F.concat(w, F.lit(" "), r["chain"]))))
+
+
 def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
     """Adds the sorted distinct signature hashes of a text column, and as <out>_few those of its spots where these are fewer than LEAST."""
     plain, spots = f"{out}_plain", f"{out}_spots"
     df = df.withColumn(plain, normalised(F.col(text)))
-    df = df.withColumn(spots, F.regexp_extract_all(plain, F.lit(SPOT), F.lit(1)))
     plain_length = CHAIN + 1  # spaces of a spot that skipped no word
     skipped = lambda s: F.length(s) - F.length(F.replace(s, F.lit(" "))) > plain_length
     content = lambda s: F.when(skipped(s), F.regexp_replace(s, f"(?<= ){SKIP}", "")).otherwise(s)
+    found = F.when(F.col(plain).rlike(CROWDED), run_spots(F.col(plain))).otherwise(F.regexp_extract_all(plain, F.lit(SPOT), F.lit(1)))
+    df = df.withColumn(spots, found)
     triples = F.regexp_extract_all(plain, F.lit(TRIPLE), F.lit(1))
     chains = F.when(F.size(spots) >= LEAST, F.transform(spots, content)).when(F.size(F.split(plain, " ")) > 3, triples).when(F.length(plain) > 0, F.array(plain)).otherwise(F.array().cast(NO_STRINGS))
     hashed = lambda c: F.sort_array(F.array_distinct(F.transform(c, lambda s: F.shiftrightunsigned(F.xxhash64(s), 24))))
