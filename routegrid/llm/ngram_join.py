@@ -129,8 +129,8 @@ def id_filter(ids: DataFrame) -> bytes:
     return bytes(whole)
 
 
-def maybe_in(df: DataFrame, bits: bytes, wanted: bool = True) -> DataFrame:
-    """Rows of df whose doc_id may be among the filter's ids; wanted=False: all others (they surely aren't)."""
+def maybe_in(df: DataFrame, bits: bytes, wanted: bool = True, key: str = "doc_id") -> DataFrame:
+    """Rows of df whose key may be among the filter's ids; wanted=False: all others (they surely aren't)."""
     held = df.sparkSession.sparkContext.broadcast(bits)
 
     def keep(batches):
@@ -139,7 +139,7 @@ def maybe_in(df: DataFrame, bits: bytes, wanted: bool = True) -> DataFrame:
 
         whole = np.frombuffer(held.value, np.uint8)
         for batch in batches:
-            ids = batch.column("doc_id")
+            ids = batch.column(key)
             at = np.asarray(ids.fill_null(0).to_numpy(zero_copy_only=False), np.int64) % ID_BITS
             found = (whole[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool) & np.asarray(ids.is_valid())
             yield batch.filter(pa.array(found == wanted))
@@ -233,19 +233,44 @@ def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80) -> Dat
         labels = connected(more.select("a", "b").unionByName(labels.select(F.col("id").alias("a"), F.col("component").alias("b"))))
 
     final = sets.select("n_shingles", "sig_a", "sig_b", "id").join(labels, "id", "left").select("n_shingles", "sig_a", "sig_b", F.coalesce("component", "id").alias("component_id"))
-    return rows.select("doc_id", "n_shingles", "sig_a", "sig_b").join(final, ["n_shingles", "sig_a", "sig_b"], "left").select(
+    slim = rows.select("doc_id", "n_shingles", "sig_a", "sig_b")
+    joined = slim.where("n_shingles > 0").join(final, ["n_shingles", "sig_a", "sig_b"], "left").select("doc_id", "n_shingles", "component_id")
+    alone = slim.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    return joined.unionByName(alone).select(
         "doc_id", F.col("n_shingles").cast("long").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id")
     )
 
 
+#: Keys from here on stand for documents that share their id with another text.
+APART = 1 << 62
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """docs with a column key_: the id, or for texts that share an id with another text a key of their own above all ids."""
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("hash_"))
+    clash = written(own.where("doc_id is not null").groupBy("doc_id").agg(F.min("hash_").alias("low"), F.max("hash_").alias("high")).where("low != high").select("doc_id"), "clashing-ids")
+    plain = docs.withColumn("key_", F.col("doc_id").cast("long"))
+    if clash.isEmpty():
+        return plain
+    bits = id_filter(clash)
+    touched = maybe_in(plain, bits).join(clash.select(F.col("doc_id").alias("key_"), F.lit(True).alias("clash_")), "key_", "left")
+    apart = APART + F.pmod(F.xxhash64("key_", F.coalesce("text", F.lit(""))), F.lit(APART))
+    return maybe_in(plain, bits, wanted=False).unionByName(touched.withColumn("key_", F.when(F.col("clash_"), apart).otherwise(F.col("key_"))).select(plain.columns))
+
+
 def keep_one(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
-    """docs with one document of each component (the smallest id); documents without words and without ids all stay."""
-    found = written(jaccard_components(docs, size, percent), "components")
+    """docs with one document of each component (the smallest id); documents without words and without ids all stay.
+
+    Rows that repeat a document with its text stay once. Different texts under one id count as documents of their own, ranked after all
+    others, so a text goes only where one that is linked to it stays.
+    """
+    columns, own = docs.columns, keyed(docs)
+    found = written(jaccard_components(own.select(F.col("key_").alias("doc_id"), "text"), size, percent), "components")
     gone = found.where("component_id != doc_id").select("doc_id")
     twice = found.groupBy("doc_id").agg(F.count("*").alias("times")).where("doc_id is not null and times > 1").select("doc_id")
     bits = id_filter(gone.unionByName(twice))
-    columns = docs.columns
-    touched = maybe_in(docs, bits).join(gone.distinct(), "doc_id", "left_anti").select(columns)
-    once = touched.join(twice, "doc_id", "left_anti").select(columns)
-    many = touched.join(twice, "doc_id", "left_semi").select(columns).dropDuplicates(["doc_id"])
-    return maybe_in(docs, bits, wanted=False).unionByName(once).unionByName(many)
+    renamed = lambda df: df.withColumnRenamed("doc_id", "key_")
+    touched = maybe_in(own, bits, key="key_").join(renamed(gone.distinct()), "key_", "left_anti")
+    once = touched.join(renamed(twice), "key_", "left_anti").select(columns)
+    many = touched.join(renamed(twice), "key_", "left_semi").dropDuplicates(["key_"]).select(columns)
+    return maybe_in(own, bits, wanted=False, key="key_").select(columns).unionByName(once).unionByName(many)
