@@ -29,8 +29,9 @@ SCHEMA = "n_words long, n_hit long, n_items long, items_sha256 string, contamina
 WORD_BYTES = bytes((c | 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32) for c in range(256))
 WORD = re.compile(rb"[^ ]+")
 WINDOW = 13
-#: Most bytes of benchmark text in one automaton.
-MOST_BYTES = 64 << 20
+#: Most bytes of benchmark text in one automaton: an automaton was measured to take some 370 bytes of memory a byte of text, on the driver
+#: while it is built and in every worker that walks it, so this bound stands for about 0.75 GB. A larger benchmark takes more passes.
+MOST_BYTES = 2 << 20
 #: What a pass over the documents hands to the next: places of hit ranges as pairs of 64-bit numbers, names of items.
 CARRIED = ("hit_ranges_", "hit_names_")
 

@@ -6,7 +6,8 @@ over all texts. The shape of a word (case, digits, symbols; its first 64 charact
 repetition and length. The network alone is fitted on a bounded sample of labelled rows (FIT_ROWS rows at most, by hash order), its temperature
 on a quarter of that sample which it has not seen. Everything else covers all rows and whole texts.
 
-Null text is scored as empty text. Labelled ids without a document, null labels and repeated labels are skipped or used once each.
+Null text is scored as empty text. Labelled ids without a document and null labels are skipped; repeated labels count once, ids whose
+labels contradict each other are left out, and of a labelled id's several texts the least is learnt from.
 Repeated rows get equal scores. Extra columns are ignored (score) or kept (keep_good). An empty table gives an empty result. With no
 labelled rows of both kinds to learn from, fitting raises ValueError.
 """
@@ -245,9 +246,10 @@ class Model:
 def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Model:
     """Learns from at most `rows` labelled documents that are not held out, those of the smallest hashes; word vectors from all texts."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "quality").where(F.col("quality").isin(0, 1) & ~held_out(F.col("doc_id")))
-    chosen = known.dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
+    agreed = known.groupBy("doc_id").agg(F.min("quality").alias("quality"), F.max("quality").alias("high")).where("quality = high").drop("high")
+    chosen = agreed.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    sample = texts.join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]).orderBy("doc_id").collect()  # FIT_ROWS texts at most
+    sample = texts.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.first("quality").alias("quality")).orderBy("doc_id").collect()  # FIT_ROWS texts at most
     return Model([r["text"] for r in sample], [r["quality"] for r in sample], contexts(docs) if len({r["quality"] for r in sample}) > 1 else None)
 
 

@@ -31,7 +31,7 @@ def id_of(key: bytes) -> int | None:
 def open_path(path: str, mode: str):
     from pyarrow import fs
 
-    store, at = fs.FileSystem.from_uri(path)
+    store, at = fs.FileSystem.from_uri(path.replace("s3a://", "s3://", 1) if path.startswith("s3a://") else path)
     if mode == "rb":
         return store.open_input_file(at)
     store.create_dir(at.rpartition("/")[0], recursive=True)
