@@ -53,16 +53,21 @@ def tidied(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterato
 
     def run(batches):
         yield from work(batches)
-        import ctypes
+        give_back()
 
-        import pyarrow as pa
+    return run
 
-        pa.default_memory_pool().release_unused()
-        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
-        if trim is not None:
-            trim(0)
 
-    return run
+def give_back() -> None:
+    """Returns the memory this process no longer uses to the system."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
 
 
 def in_batches(df: DataFrame, work: Callable[[Iterator], Iterator], schema) -> DataFrame:

@@ -16,35 +16,40 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import give_back
+
 #: The factor for each step to a shorter order.
 BACKOFF = 0.4
 LISTS = "k int, range int, chunk long, grams binary, counts binary"
 START = 0x243F6A8885A308D3
 
 
-def packed(values) -> bytes:
-    """Ascending 64-bit numbers as byte planes of their differences, whose upper planes compress to nothing."""
+def planes(values) -> bytes:
+    """64-bit numbers as byte planes, compressed: the upper planes of small numbers come to nothing."""
     import numpy as np
+    import zstandard
 
-    return np.diff(values, prepend=np.uint64(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
+    return zstandard.compress(values.astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes(), 1)
 
 
-def unpacked(data: bytes):
+def unplanes(data: bytes):
     import numpy as np
+    import zstandard
 
-    return np.cumsum(np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, -1).T).view("<u8").ravel(), dtype=np.uint64)
+    return np.ascontiguousarray(np.frombuffer(zstandard.decompress(data), np.uint8).reshape(8, -1).T).view("<u8").ravel()
 
 
-def small(values) -> bytes:
+def packed(values) -> bytes:
+    """Ascending 64-bit numbers by their differences."""
     import numpy as np
 
-    return values.astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes()
+    return planes(np.diff(values, prepend=np.uint64(0)))
 
 
-def unsmall(data: bytes):
+def unpacked(data: bytes):
     import numpy as np
 
-    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(4, -1).T).view("<u4").ravel()
+    return np.cumsum(unplanes(data), dtype=np.uint64)
 
 
 def word_hashes(text: bytes | None):
@@ -86,7 +91,7 @@ def chunked(docs: DataFrame, chunk_bytes: int) -> tuple[DataFrame, int]:
     return texts.withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.lit(n))), n
 
 
-def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 12 << 20) -> DataFrame:
+def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 16 << 20) -> DataFrame:
     """doc_id, n_words, log_score (natural logarithm, summed over words), mean_score."""
     texts, n = chunked(docs, chunk_bytes)
     ranges = max(8, n)
@@ -108,7 +113,9 @@ def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 12
         for k, grams in enumerate(orders, 1):
             values, counts = np.unique(grams[grams > 0], return_counts=True)
             at = cut(values)
-            out += [(k, i, chunk, packed(values[a:b]), small(counts[a:b])) for i, (a, b) in enumerate(zip(at[:-1], at[1:])) if b > a]
+            out += [(k, i, chunk, packed(values[a:b]), planes(counts[a:b])) for i, (a, b) in enumerate(zip(at[:-1], at[1:])) if b > a]
+        del orders, values, counts
+        give_back()
         kinds = (pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.binary())
         columns = list(zip(*out)) if out else [()] * 5
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds)], ["k", "range", "chunk", "grams", "counts"])
@@ -118,11 +125,14 @@ def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 12
         import pyarrow as pa
 
         lists = [unpacked(x) for x in table.column("grams").to_pylist()]
-        counts = np.concatenate([unsmall(x) for x in table.column("counts").to_pylist()])
+        counts = np.concatenate([unplanes(x) for x in table.column("counts").to_pylist()]).astype(np.int64)
         values, place = np.unique(np.concatenate(lists), return_inverse=True)
-        sums = np.bincount(place, weights=counts, minlength=len(values))[place].astype(np.int64)
-        parts = np.split(np.minimum(sums, (1 << 32) - 1), np.cumsum([len(x) for x in lists])[:-1])
-        return pa.Table.from_arrays([table.column("k"), table.column("range"), table.column("chunk"), pa.array([small(p) for p in parts], pa.binary())], ["k", "range", "chunk", "totals"])
+        sums = np.zeros(len(values), np.int64)
+        np.add.at(sums, place, counts)
+        parts = np.split(sums[place], np.cumsum([len(x) for x in lists])[:-1])
+        del values, place, sums, counts
+        give_back()
+        return pa.Table.from_arrays([table.column("k"), table.column("range"), table.column("chunk"), pa.array([planes(p) for p in parts], pa.binary())], ["k", "range", "chunk", "totals"])
 
     lists = texts.groupBy("chunk").applyInArrow(list_grams, LISTS)
     totals = lists.groupBy("k", "range").applyInArrow(total, "k int, range int, chunk long, totals binary")
@@ -135,15 +145,19 @@ def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 12
         sizes, real, orders = grams_of(table.column("text").to_pylist(), order)
         found: dict = {}
         for k, i, data in zip(back.column("k").to_pylist(), back.column("range").to_pylist(), back.column("totals").to_pylist()):
-            found.setdefault(k, {})[i] = unsmall(data)
+            found.setdefault(k, {})[i] = unplanes(data)
+        del back
         counts = []
-        for k, grams in enumerate(orders, 1):
+        for k in range(1, order + 1):
+            grams, orders[k - 1] = orders[k - 1], None
             kept = grams > 0
             values, place = np.unique(grams[kept], return_inverse=True)
-            own = np.concatenate([found[k][i] for i in sorted(found.get(k, {}))]) if found.get(k) else np.zeros(0, np.uint32)
+            lists = found.pop(k, {})
+            own = np.concatenate([lists[i] for i in sorted(lists)]) if lists else np.zeros(0, np.uint64)
             full = np.zeros(len(grams))
             full[kept] = own[place] if len(values) else 0
             counts.append(full)
+        del grams, kept, values, place, own, lists
         result = np.log(np.maximum(counts[0] if order else 0, 0.5) / max(1, words)) if order else np.zeros(0)
         for k in range(2, order + 1):
             context = np.append(0, counts[k - 2][:-1])
@@ -154,6 +168,8 @@ def score(docs: DataFrame, order: int = 2, least: int = 2, chunk_bytes: int = 12
         sums = np.diff(np.append(0, np.cumsum(result[real])), prepend=0)[:0] if not len(real) else np.append(0, np.cumsum(result[real]))
         score = sums[ends] - sums[ends - sizes] if len(sums) else np.zeros(len(sizes))
         mean = np.where(sizes > 0, score / np.maximum(sizes, 1), 0)
+        del counts, result, sums
+        give_back()
         return pa.Table.from_arrays([table.column("doc_id"), pa.array(sizes), pa.array(score), pa.array(mean)], ["doc_id", "n_words", "log_score", "mean_score"])
 
     return texts.groupBy("chunk").cogroup(totals.groupBy("chunk")).applyInArrow(sum_scores, "doc_id long, n_words long, log_score double, mean_score double")
