@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import cached_property
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -36,8 +38,12 @@ class World:
     def n(self) -> int:
         return tables.read(self.spark, self.dir, "part").count()
 
+    @cached_property
+    def prepared(self) -> planner.Prepared:
+        return planner.Prepared(self.nodes, self.roads)
+
     def free_costs(self) -> DataFrame:
-        return planner.plan(self.trips, self.nodes, self.roads, criterion="distance", engine="local")
+        return self.prepared.search(self.trips)
 
     def trip_sets(self) -> DataFrame:
         return workloads.trip_sets(self.free_costs())
@@ -47,7 +53,7 @@ def _costs(result: DataFrame) -> DataFrame:
     return result.select("trip_id", "s", "t", "status", "cost")
 
 
-def _plan(spark, sf_dir, name="O3", trips=tables.CHECKED_TRIPS, **options) -> DataFrame:
+def _plan(spark, sf_dir, name="O3", trips=tables.TRIPS, **options) -> DataFrame:
     w = World(spark, sf_dir, trips)
     return planner.plan(w.trips, w.nodes, w.roads, w.sides(name) if name else None, **options)
 
@@ -155,7 +161,7 @@ def segment_intersections_embeddings(spark, sf_dir):
 
 def overlay_polygon_pairs(spark, sf_dir):
     w = World(spark, sf_dir)
-    return grid.overlay_counts(w.sides("O2"), w.sides("O1"))
+    return grid.overlay_counts(w.sides("O2"), w.sides("O3"))
 
 
 def nodes_inside_obstacles(spark, sf_dir):
@@ -170,7 +176,7 @@ def orientation_signs(spark, sf_dir):
     return tables.roads(spark, sf_dir).select("road_id", sign.alias("sign"))
 
 
-def heuristic_bounds(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def heuristic_bounds(spark, sf_dir, trips=tables.TRIPS):
     w = World(spark, sf_dir, trips)
     place = w.nodes
     df = w.trips.join(place.toDF("s", "x", "y"), "s").join(place.toDF("t", "tx", "ty"), "t").crossJoin(F.broadcast(planner.speeds_of(w.roads)))
@@ -179,17 +185,17 @@ def heuristic_bounds(spark, sf_dir, trips=tables.CHECKED_TRIPS):
 
 
 def _route(**options):
-    def query(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+    def query(spark, sf_dir, trips=tables.TRIPS):
         return _costs(_plan(spark, sf_dir, trips=trips, **options))
 
     return query
 
 
-def plan_both_criteria(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def plan_both_criteria(spark, sf_dir, trips=tables.TRIPS):
     return _plan(spark, sf_dir, trips=trips, criterion=None).select("trip_id", "criterion", "cost")
 
 
-def unreachable_trips(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def unreachable_trips(spark, sf_dir, trips=tables.TRIPS):
     return _plan(spark, sf_dir, trips=trips).where("status = 'unreachable'").select("trip_id", "s", "t")
 
 
@@ -198,21 +204,20 @@ def astar_avg_speed_gap(spark, sf_dir):
     return best.join(fast, "trip_id").where("best is not null").select("*", F.round((F.col("approximate") - F.col("best")) / F.col("best"), 6).alias("excess"))
 
 
-def frontier_costs(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def frontier_costs(spark, sf_dir, trips=tables.TRIPS):
     w = World(spark, sf_dir, trips)
-    chosen = w.trip_sets() if trips > tables.CHECKED_TRIPS else w.trip_sets().where("set = 'close' and rank <= 8")
-    close = written(chosen.select("trip_id", "s", "t").distinct(), "close")
+    chosen = written(w.trip_sets().select("trip_id", "s", "t").distinct(), "chosen")
     arcs = written(usable_arcs(build_arcs(w.roads), obstacles.blocked_roads(w.roads, w.index("O2"))), "arcs")
-    return frontier.search(close, w.nodes, arcs, "distance", planner.speeds_of(w.roads)).select("trip_id", "s", "t", "status", "cost")
+    return frontier.search(chosen, w.nodes, arcs, "distance", planner.speeds_of(w.roads)).select("trip_id", "s", "t", "status", "cost")
 
 
-def sssp_costs(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def sssp_costs(spark, sf_dir, trips=tables.TRIPS):
     w = World(spark, sf_dir, trips)
     graph = local_search.pack(w.nodes, build_arcs(w.roads))
     return local_search.sssp(w.trips.select("s"), graph).groupBy(F.col("src").alias("s")).agg(F.count("*").alias("reached"), F.sum("g").alias("total"))
 
 
-def path_nodes(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def path_nodes(spark, sf_dir, trips=tables.TRIPS):
     """Each answer's path, its arcs looked up again: it starts and ends right, uses open arcs only, and costs what was said."""
     w = World(spark, sf_dir, trips)
     arcs = usable_arcs(build_arcs(w.roads), obstacles.blocked_roads(w.roads, w.index("O3")))
@@ -223,7 +228,7 @@ def path_nodes(spark, sf_dir, trips=tables.CHECKED_TRIPS):
     return found.join(paid, "trip_id").where(right).select("trip_id", F.col("paid").alias("cost"))
 
 
-def path_running_cost(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def path_running_cost(spark, sf_dir, trips=tables.TRIPS):
     """Running cost along the answers of the close trips: last position and total of each."""
     from pyspark.sql import Window
 
@@ -236,44 +241,44 @@ def path_running_cost(spark, sf_dir, trips=tables.CHECKED_TRIPS):
     return hops.withColumn("so_far", F.sum("len").over(order)).groupBy("trip_id").agg(F.max("so_far").alias("cost"))
 
 
-def trips_candidates(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def trips_candidates(spark, sf_dir, trips=tables.TRIPS):
     return tables.candidate_trips(spark, sf_dir, trips)
 
 
 def _set(name):
-    return lambda spark, sf_dir, trips=tables.CHECKED_TRIPS: World(spark, sf_dir, trips).trip_sets().where(F.col("set") == name).select("trip_id", "s", "t", "cost", F.col("rank").cast("long").alias("rank"))
+    return lambda spark, sf_dir, trips=tables.TRIPS: World(spark, sf_dir, trips).trip_sets().where(F.col("set") == name).select("trip_id", "s", "t", "cost", F.col("rank").cast("long").alias("rank"))
 
 
-def trip_ntiles(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def trip_ntiles(spark, sf_dir, trips=tables.TRIPS):
     from pyspark.sql import Window
 
     found = World(spark, sf_dir, trips).free_costs().where("cost is not null")
     return found.select("trip_id", F.ntile(3).over(Window.partitionBy(F.lit(1)).orderBy("cost", "trip_id")).cast("long").alias("third"))
 
 
-def matrix(spark, sf_dir, trips=tables.CHECKED_TRIPS) -> DataFrame:
+def matrix(spark, sf_dir, trips=tables.TRIPS) -> DataFrame:
     """obstacles, trip_set, criterion, trip_id, cost for 4 obstacle sets, 3 trip sets of 20, 2 criteria."""
     w = World(spark, sf_dir, trips)
     sets = written(w.trip_sets().select("set", "trip_id", "s", "t"), "trip-sets")
     chosen, out = sets.select("trip_id", "s", "t").distinct(), None
     for name in SETS:
-        rows = planner.plan(chosen, w.nodes, w.roads, w.sides(name), criterion=None).select(F.lit(name).alias("obstacles"), "trip_id", "criterion", "cost", "explored")
+        rows = w.prepared.without(w.index(name)).search(chosen, criterion=None).select(F.lit(name).alias("obstacles"), "trip_id", "criterion", "cost", "explored")
         out = rows if out is None else out.unionByName(rows)
     return out.join(sets.select(F.col("set").alias("trip_set"), "trip_id"), "trip_id")
 
 
-def table_matrix_costs(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def table_matrix_costs(spark, sf_dir, trips=tables.TRIPS):
     return matrix(spark, sf_dir, trips).groupBy("obstacles", "trip_set", "criterion").agg(F.count("*").alias("trips"), F.count("cost").alias("reachable"), F.sum("cost").alias("total"))
 
 
 def _report(kind):
-    return lambda spark, sf_dir, trips=tables.CHECKED_TRIPS: measures.report(matrix(spark, sf_dir, trips), kind)
+    return lambda spark, sf_dir, trips=tables.TRIPS: measures.report(matrix(spark, sf_dir, trips), kind)
 
 
-def explored_vertices(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def explored_vertices(spark, sf_dir, trips=tables.TRIPS):
     w = World(spark, sf_dir, trips)
     chosen, out = written(w.trip_sets().select("trip_id", "s", "t").distinct(), "trips"), None
-    graph, speeds = local_search.pack(w.nodes, build_arcs(w.roads)), planner.speeds_of(w.roads)
+    graph, speeds = w.prepared.graph, planner.speeds_of(w.roads)
     for criterion in ("distance", "time"):
         labels = written(local_search.sssp(chosen.select("s"), graph, criterion), "sssp")
         for heuristic in ("straight", "zero"):
@@ -282,7 +287,7 @@ def explored_vertices(spark, sf_dir, trips=tables.CHECKED_TRIPS):
     return out
 
 
-def heuristic_ablation(spark, sf_dir, trips=tables.CHECKED_TRIPS):
+def heuristic_ablation(spark, sf_dir, trips=tables.TRIPS):
     """Per criterion: nodes every run must settle, summed over the trips, with and without the estimate."""
     rows = explored_vertices(spark, sf_dir, trips)
     value = lambda h: F.sum(F.when(F.col("heuristic") == h, F.col("explored_strict"))).alias(h)
@@ -337,19 +342,7 @@ def geojson_export(spark, sf_dir):
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     w = World(spark, sf_dir)
     median = w.trip_sets().where("set = 'median'").select("trip_id", "s", "t")
-    return planner.plan(median, w.nodes, w.roads, w.sides("O3"), criterion=None).select("trip_id", "s", "t", "criterion", "status", "cost", "explored")
-
-
-#: Queries over the trips whose SQL routes the first CHECKED_TRIPS only; each has a whole_ twin over all TRIPS.
-OVER_TRIPS = (
-    "heuristic_bounds", "plan_both_criteria", "unreachable_trips", "frontier_costs", "sssp_costs", "path_nodes", "path_running_cost", "trips_candidates", "trip_ntiles", "table_matrix_costs", "explored_vertices", "heuristic_ablation",
-    "astar_cost_distance", "astar_cost_time", "dijkstra_cost_distance", "dijkstra_cost_time", "astar_weighted", "routes_lazy", "routes_replan", "routes_free", "routes_far_obstacles", "soft_obstacle_cost", "trips_close", "trips_median", "trips_far",
-    "report_grouping_sets", "report_rollup", "report_cube",
-)
-
-
-def _whole(query):
-    return lambda spark, sf_dir: query(spark, sf_dir, trips=tables.TRIPS)
+    return w.prepared.without(w.index("O3")).search(median, criterion=None).select("trip_id", "s", "t", "criterion", "status", "cost", "explored")
 
 
 def queries() -> dict:
@@ -366,7 +359,7 @@ def queries() -> dict:
         "routes_lazy": _route(blocking="lazy"), "routes_replan": _route(blocking="replan"), "routes_free": _route(name=None), "routes_far_obstacles": _route(name="O4"), "soft_obstacle_cost": _route(name="O2", soft=(50_000, 25)),
     }
     found |= {f"trips_{n}": _set(n) for n in ("close", "median", "far")} | {f"report_{k}": _report(k) for k in ("grouping_sets", "rollup", "cube")}
-    return found | {f"whole_{n}": _whole(found[n]) for n in OVER_TRIPS}
+    return found
 
 
 def oracle_sql() -> dict:
@@ -403,7 +396,7 @@ def oracle_sql() -> dict:
     out["crossing_counts"] = sql(o.sides("O2"), crossed, select="SELECT * FROM cc")
     emb = "em AS (SELECT vec_id AS id, " + ", ".join(f"CAST(floor(1e6 * CAST(embedding[{i}] AS DOUBLE)) AS BIGINT) AS {c}" for i, c in enumerate(("x1", "y1", "x2", "y2"), 1)) + " FROM embeddings)"
     out["segment_intersections_embeddings"] = sql(emb, select=f"SELECT a.id, count(*) AS crossed FROM em a JOIN em b ON a.id < b.id AND {o.meet('a', 'b')} GROUP BY a.id")
-    out["overlay_polygon_pairs"] = sql(o.sides("O1"), o.sides("O2"), select=f"SELECT a.poly_id AS poly_a, b.poly_id AS poly_b, count(*) AS crossings FROM o2s a JOIN o1s b ON {o.meet('a', 'b')} GROUP BY ALL")
+    out["overlay_polygon_pairs"] = sql(o.sides("O3"), o.sides("O2"), select=f"SELECT a.poly_id AS poly_a, b.poly_id AS poly_b, count(*) AS crossings FROM o2s a JOIN o3s b ON {o.meet('a', 'b')} GROUP BY ALL")
     out["nodes_inside_obstacles"] = sql(o.sides("O3"), select="SELECT k AS node_id, poly_id FROM pt JOIN o3s ON (y1 > y) <> (y2 > y) AND (x - x1) * (y2 - y1) * sign(y2 - y1) < (y - y1) * (x2 - x1) * sign(y2 - y1) GROUP BY ALL HAVING count(*) % 2 = 1")
     turn = o.turn("a.x,a.y", "b.x,b.y", "c.x,c.y")
     out["orientation_signs"] = sql(select=f"SELECT a.road_id, CAST({turn} AS INTEGER) AS sign FROM pts a JOIN pts b ON b.road_id = a.road_id AND b.j = 1 JOIN pts c ON c.road_id = a.road_id AND c.j = 2 WHERE a.j = 0")
@@ -428,8 +421,8 @@ def oracle_sql() -> dict:
         out[f"trips_{n}"] = sql(o.SETS, select=f"SELECT trip_id, s, t, cost, rank FROM ts WHERE set = '{n}'")
     out["trip_ntiles"] = sql(o.SETS, select="SELECT trip_id, ntile(3) OVER (ORDER BY cost, trip_id) AS third FROM tc")
     o2 = [blocked("O1"), blocked("O2"), blocked("O3")]
-    out["frontier_costs"] = sql(o.SETS, blocked("O2"), "s1 AS (SELECT DISTINCT 0 AS c, s FROM ts WHERE set = 'close' AND rank <= 8)", "a1 AS MATERIALIZED (SELECT 0 AS c, src, dst, len AS w FROM ar WHERE road_id NOT IN (SELECT road_id FROM o2b))", o.relax("d1", "s1", "a1"),
-      select="SELECT trip_id, ts.s, ts.t, CASE WHEN g IS NULL THEN 'unreachable' ELSE 'found' END AS status, g AS cost FROM ts LEFT JOIN d1 ON d1.s = ts.s AND d1.node = ts.t WHERE set = 'close' AND rank <= 8")
+    out["frontier_costs"] = sql(o.SETS, blocked("O2"), "s1 AS (SELECT DISTINCT 0 AS c, s FROM ts)", "a1 AS MATERIALIZED (SELECT 0 AS c, src, dst, len AS w FROM ar WHERE road_id NOT IN (SELECT road_id FROM o2b))", o.relax("d1", "s1", "a1"),
+      select="SELECT DISTINCT trip_id, ts.s, ts.t, CASE WHEN g IS NULL THEN 'unreachable' ELSE 'found' END AS status, g AS cost FROM ts LEFT JOIN d1 ON d1.s = ts.s AND d1.node = ts.t")
     cfg = ", ".join(f"({2 * i + k}, '{n}', '{c}')" for i, n in enumerate(SETS) for k, c in enumerate(("distance", "time")))
     bans = " OR ".join(f"(obstacles = 'O{i}' AND road_id IN (SELECT road_id FROM o{i}b))" for i in (1, 2, 3))
     base = [o.SETS, *o2, f"cf(c, obstacles, criterion) AS (VALUES {cfg})", "s1 AS (SELECT DISTINCT c, s FROM ts, cf)", f"a1 AS MATERIALIZED (SELECT c, src, dst, CASE criterion WHEN 'distance' THEN len ELSE time END AS w FROM ar, cf WHERE NOT ({bans}))", o.relax("d1", "s1", "a1"),

@@ -16,16 +16,22 @@ from .grid import GridIndex
 from .obstacles import filter_frontier
 
 
-def search(trips: DataFrame, nodes: DataFrame, arcs: DataFrame, criterion: str, speeds: DataFrame, heuristic: str = "straight", delta: int | None = None, lazy: tuple[DataFrame, GridIndex] | None = None) -> DataFrame:
+def search(
+    trips: DataFrame, nodes: DataFrame, arcs: DataFrame, criterion: str, speeds: DataFrame, heuristic: str = "straight", delta: int | None = None, lazy: tuple[DataFrame, GridIndex] | None = None, weight: tuple[int, int] = (1, 1),
+) -> DataFrame:
     """trip_id, s, t, criterion, status, cost, explored, path. delta: how far above the least priority labels open (None: all).
 
-    lazy: roads and obstacle index; then only roads that labels reach are tested, and remembered.
+    lazy: roads and obstacle index; then only roads that labels reach are tested, and remembered. weight scales the estimate by num/den
+    (1 at most, as labels at or above the cost at the target are never opened). Trips from or to unknown nodes are unreachable.
     """
     cost = "len" if criterion == "distance" else "time"
     place = nodes.select("node_id", "x", "y")
     ends = trips.select("trip_id", "s", "t").join(place.toDF("t", "tx", "ty"), "t").crossJoin(F.broadcast(speeds))
     ends = written(ends, "trip-ends")
-    h = estimate(criterion, heuristic, F.col("x"), F.col("y"), F.col("tx"), F.col("ty"), F.col("vmax"), F.col("vavg"))
+    if weight[0] > weight[1]:
+        raise ValueError("the frontier engine takes weights up to 1")
+    whole = estimate(criterion, heuristic, F.col("x"), F.col("y"), F.col("tx"), F.col("ty"), F.col("vmax"), F.col("vavg"))
+    h = F.floor(whole * weight[0] / weight[1]).cast("long") if weight != (1, 1) else whole
     first = ends.join(place.toDF("s", "x", "y"), "s").select("trip_id", F.col("s").alias("node"), F.lit(0).cast("long").alias("g"), h.alias("f"), F.lit(None).cast("long").alias("parent"), F.lit(True).alias("open"))
     labels = written(first, "labels")
     edges = arcs.select(F.col("src").alias("node"), F.col("dst"), "road_id", F.col(cost).alias("w"))
@@ -53,12 +59,36 @@ def search(trips: DataFrame, nodes: DataFrame, arcs: DataFrame, criterion: str,
         closed = labels.join(wave.select("trip_id", "node", F.lit(True).alias("now")), ["trip_id", "node"], "left").select("trip_id", "node", "g", "f", "parent", (F.col("open") & F.col("now").isNull()).alias("open"), F.lit(0).alias("age"))
         merged = closed.unionByName(reached).groupBy("trip_id", "node").agg(F.min(F.struct("g", "age", "f", "parent", "open")).alias("m"))
         labels = written(merged.select("trip_id", "node", "m.g", "m.f", "m.parent", "m.open"), "labels")
-    return _results(labels, ends, criterion)
+    return _results(labels, trips, criterion)
 
 
-def _results(labels: DataFrame, ends: DataFrame, criterion: str) -> DataFrame:
-    final = labels.join(ends.select("trip_id", F.col("t").alias("node")), ["trip_id", "node"]).select("trip_id", F.col("g").alias("cost"))
+def _results(labels: DataFrame, trips: DataFrame, criterion: str) -> DataFrame:
+    goals = trips.select("trip_id", F.col("t").alias("node"))
+    final = labels.join(goals, ["trip_id", "node"]).select("trip_id", F.col("g").alias("cost"))
     explored = labels.where("not open").groupBy("trip_id").agg(F.count("*").alias("explored"))
-    out = ends.select("trip_id", "s", "t").join(final, "trip_id", "left").join(explored, "trip_id", "left")
+    out = trips.select("trip_id", "s", "t").join(final, "trip_id", "left").join(explored, "trip_id", "left").join(paths(labels, goals), "trip_id", "left")
     status = F.when(F.col("cost").isNull(), "unreachable").otherwise("found")
-    return out.select("trip_id", "s", "t", F.lit(criterion).alias("criterion"), status.alias("status"), "cost", F.coalesce("explored", F.lit(0)).alias("explored"))
+    none = F.array().cast("array<long>")
+    return out.select("trip_id", "s", "t", F.lit(criterion).alias("criterion"), status.alias("status"), "cost", F.coalesce("explored", F.lit(0)).alias("explored"), F.coalesce("path", none).alias("path"))
+
+
+def paths(labels: DataFrame, goals: DataFrame, doublings: int = 4) -> DataFrame:
+    """trip_id, path (start to goal) of the goals (trip_id, node) that have a label (trip_id, node, parent).
+
+    Every label's chain of 2^doublings parents is put together first, so that as many steps of a path are taken in one round.
+    """
+    start = F.when(F.col("parent").isNull(), F.array().cast("array<long>")).otherwise(F.array("parent"))
+    chain = labels.select("trip_id", "node", start.alias("steps"), F.col("parent").alias("top"))
+    for _ in range(doublings):
+        above = chain.select("trip_id", F.col("node").alias("top"), F.col("steps").alias("more"), F.col("top").alias("next_top"))
+        chain = written(chain.join(above, ["trip_id", "top"], "left").select("trip_id", "node", F.when(F.col("more").isNull(), F.col("steps")).otherwise(F.concat("steps", "more")).alias("steps"), F.col("next_top").alias("top")), "chains")
+    here = goals.join(labels.select("trip_id", "node"), ["trip_id", "node"]).select("trip_id", F.col("node").alias("at"), F.array("node").alias("path"))
+    done = None
+    while True:
+        grown = here.join(chain.withColumnRenamed("node", "at"), ["trip_id", "at"]).select("trip_id", F.col("top").alias("at"), F.concat("path", "steps").alias("path"))
+        grown = written(grown, "paths")
+        over = grown.where("at is null").select("trip_id", F.reverse("path").alias("path"))
+        done = over if done is None else done.unionByName(over)
+        here = grown.where("at is not null")
+        if here.isEmpty():
+            return done

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.geometry import ENDS, ends, segments_intersect
+from ..sources.shared import written
 
 SPEC = ("x0", "y0", "x9", "y9", "cw", "ch", "g")
 
@@ -50,12 +51,18 @@ class GridIndex:
     spec: DataFrame
     cells: DataFrame
     cover: str = "exact"
+    sides: DataFrame | None = None
 
 
-def build_index(sides: DataFrame, per_cell: float = 3.0, cover: str = "exact") -> GridIndex:
-    """Cells of the sides, dealt and sorted by cell. The spec is one row; nothing is collected."""
+def build_index(sides: DataFrame, per_cell: float = 3.0, cover: str = "exact", keep: bool = False) -> GridIndex:
+    """Spec (one row, never collected) and cells of the sides, which are computed once and written. keep: the cells are written as well,
+    dealt and sorted by cell, for indexes that many queries use."""
+    sides = written(sides, "sides")
     spec = grid_spec(sides, per_cell)
-    return GridIndex(spec, assign_cells(sides, spec, cover), cover)
+    cells = assign_cells(sides, spec, cover)
+    if keep:
+        spec, cells = written(spec, "grid-spec"), written(cells.repartition("gx", "gy").sortWithinPartitions("gx", "gy"), "grid-cells")
+    return GridIndex(spec, cells, cover, sides)
 
 
 def save_index(index: GridIndex, path: str) -> None:

@@ -12,9 +12,10 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-RESULT = "trip_id long, s long, t long, criterion string, status string, cost long, explored long, tested long, path array<long>"
+RESULT = "trip_id long, s long, t long, criterion string, status string, cost long, explored long, tested long, path array<long>, seconds double"
 MOST_BYTES = 512 << 20
-ARC_BYTES, NODE_BYTES, SIDE_BYTES = 40, 24, 72
+#: Held per row by a worker: packed arrays, and the lists of tuples that are made from them.
+ARC_BYTES, NODE_BYTES, SIDE_BYTES = 260, 300, 200
 
 
 class TooLarge(ValueError):
@@ -43,10 +44,45 @@ class Packed:
             self._lists = cached
         return cached
 
+    def corners(self) -> list[int]:
+        """The outermost nodes along both diagonals, by node index."""
+        import numpy as np
+
+        keys = (self.x + self.y, -self.x - self.y, self.x - self.y, self.y - self.x)
+        return sorted({int(np.lexsort((self.ids, k))[0]) for k in keys}) if len(self.ids) else []
+
+    def add_landmarks(self, criterion: str) -> None:
+        """Costs from and to the corners, from which estimate differences bound every trip's cost from below."""
+        at = 2 if criterion == "distance" else 3
+        rows = self.lists()[0]
+        reverse: list[list] = [[] for _ in rows]
+        for v, out in enumerate(rows):
+            for arc in out:
+                reverse[arc[0]].append((v, *arc[1:]))
+        self.__dict__.setdefault("landmarks", {})[criterion] = tuple([costs_from(side, c, at) for c in self.corners()] for side in (rows, reverse))
+
     def __getstate__(self):
         return {k: v for k, v in self.__dict__.items() if k != "_lists"}
 
 
+def costs_from(rows: list[list], source: int, at: int) -> list:
+    """Cheapest cost from a node to every node, None where there is no way; rows: outgoing arcs, at: where their cost stands."""
+    g: list = [None] * len(rows)
+    queue, done = [(0, source)], [False] * len(rows)
+    g[source] = 0
+    while queue:
+        cost, v = heapq.heappop(queue)
+        if done[v]:
+            continue
+        done[v] = True
+        for arc in rows[v]:
+            new, old = cost + arc[at], g[arc[0]]
+            if old is None or new < old:
+                g[arc[0]] = new
+                heapq.heappush(queue, (new, arc[0]))
+    return g
+
+
 class PackedObstacles:
     """Road pieces and obstacle sides by grid cell, for tests on demand."""
 
@@ -120,6 +156,15 @@ def estimator(graph: Packed, target: int, criterion: str, heuristic: str, vmax:
     tx, ty, (num, den) = xs[target], ys[target], weight
     if heuristic == "zero" or num == 0:
         return lambda v: 0
+    if heuristic == "landmark":
+        there, back = graph.landmarks[criterion]
+        sides = [(d, d[target], 1) for d in there if d[target] is not None] + [(d, d[target], -1) for d in back if d[target] is not None]
+
+        def far(v: int) -> int:
+            bounds = [sign * (goal - d[v]) for d, goal, sign in sides if d[v] is not None]
+            return max(0, *bounds) * num // den if bounds else 0
+
+        return far
     speed = vavg if heuristic == "average" else vmax
 
     def h(v: int) -> int:
@@ -157,12 +202,15 @@ def best_first(graph: Packed, s: int, t: int, criterion: str, h, closed_road) ->
 
 
 def search(trips: DataFrame, graph: Packed, speeds: tuple[int, int], heuristic: str = "straight", weight: tuple[int, int] = (1, 1), lazy: PackedObstacles | None = None, tasks: int | None = None) -> DataFrame:
-    """trips: trip_id, s, t, criterion. One result row each; tested counts the roads a lazy worker had to test for the trip."""
+    """trips: trip_id, s, t, criterion. One result row each; tested counts the roads a lazy worker had to test for the trip,
+    seconds is the time of the search itself. tasks=1 runs them one after another."""
     sc = trips.sparkSession.sparkContext
     held, obstacles = sc.broadcast(graph), sc.broadcast(lazy) if lazy is not None else None
     vmax, vavg = speeds
 
     def run(batches):
+        import time
+
         import pandas as pd
 
         graph = held.value
@@ -181,12 +229,13 @@ def search(trips: DataFrame, graph: Packed, speeds: tuple[int, int], heuristic:
                         memo[road] = obstacles.value.blocked(road)
                     return memo[road]
 
+                begun = time.perf_counter()
                 s, t = index.get(row.s), index.get(row.t)
                 cost, explored, path = (None, 0, [])
                 if s is not None and t is not None:
                     cost, explored, path = best_first(graph, s, t, row.criterion, estimator(graph, t, row.criterion, heuristic, vmax, vavg, weight), closed)
-                out.append((row.trip_id, row.s, row.t, row.criterion, "found" if cost is not None else "unreachable", cost, explored, len(tested), path))
-            frame = pd.DataFrame(out, columns=["trip_id", "s", "t", "criterion", "status", "cost", "explored", "tested", "path"])
+                out.append((row.trip_id, row.s, row.t, row.criterion, "found" if cost is not None else "unreachable", cost, explored, len(tested), path, time.perf_counter() - begun))
+            frame = pd.DataFrame(out, columns=["trip_id", "s", "t", "criterion", "status", "cost", "explored", "tested", "path", "seconds"])
             frame["cost"] = frame["cost"].astype("Int64")
             yield frame
 
@@ -208,17 +257,8 @@ def sssp(sources: DataFrame, graph: Packed, criterion: str = "distance") -> Data
             for source in batch["src"].tolist():
                 if source not in index:
                     continue
-                g, queue, done = {index[source]: 0}, [(0, index[source])], set()
-                while queue:
-                    cost, v = heapq.heappop(queue)
-                    if v in done:
-                        continue
-                    done.add(v)
-                    for arc in rows[v]:
-                        new = cost + arc[at]
-                        if new < g.get(arc[0], new + 1):
-                            g[arc[0]] = new
-                            heapq.heappush(queue, (new, arc[0]))
-                yield pd.DataFrame({"src": source, "node_id": graph.ids[list(g)], "g": list(g.values())})
-
-    return sources.select(F.col(sources.columns[0]).alias("src")).distinct().mapInPandas(run, "src long, node_id long, g long")
+                found = [(i, g) for i, g in zip(graph.ids.tolist(), costs_from(rows, index[source], at)) if g is not None]
+                yield pd.DataFrame({"src": source, "node_id": [i for i, _ in found], "g": [g for _, g in found]})
+
+    starts = sources.select(F.col(sources.columns[0]).alias("src")).distinct().repartition(sources.sparkSession.sparkContext.defaultParallelism, "src")
+    return starts.mapInPandas(run, "src long, node_id long, g long")

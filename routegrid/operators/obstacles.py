@@ -9,10 +9,22 @@ from ..functions.geometry import ENDS, ends, explode_segments, segments_intersec
 from .grid import GridIndex, assign_cells, build_index, probe
 
 
-def blocked_roads(roads: DataFrame, index: GridIndex, mode: str = "closed") -> DataFrame:
-    """road_id of every road of which a piece meets a side."""
-    segs = explode_segments(roads, "road_id")
-    return probe(segs, index).where(segments_intersect(ends(), ends("o_"), mode)).select("road_id").distinct()
+def blocked_roads(roads: DataFrame, index: GridIndex, mode: str = "closed", solid: bool = False) -> DataFrame:
+    """road_id of every road of which a piece meets a side; solid: also of every road with a point inside a polygon.
+
+    A semi-join by cells: a piece is done with at the first side it meets. Roads outside the sides' box have no cells. Null ids stay
+    null; repeated roads give one row; no sides, no rows.
+    """
+    pieces = assign_cells(explode_segments(roads, "road_id"), index.spec, index.cover).alias("p")
+    cells = index.cells.select(F.col("gx").alias("o_gx"), F.col("gy").alias("o_gy"), *(F.col(c).alias(f"o_{c}") for c in ENDS))
+    meet = (F.col("gx") == F.col("o_gx")) & (F.col("gy") == F.col("o_gy")) & segments_intersect(ends(), ends("o_"), mode)
+    hit = pieces.join(cells, meet, "left_semi").select("road_id")
+    if solid:
+        if index.sides is None:
+            raise ValueError("solid blocking needs an index that holds its sides")
+        points = roads.select("road_id", F.posexplode("pts").alias("j", "p")).select(F.struct("road_id", "j").alias("node_id"), "p.x", "p.y")
+        hit = hit.unionByName(nodes_inside(points, index.sides).select("node_id.road_id"))
+    return hit.distinct()
 
 
 def blocked_roads_bruteforce(roads: DataFrame, sides: DataFrame, mode: str = "closed") -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from uuid import uuid4
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -22,10 +23,12 @@ def explored(trips: DataFrame, labels: DataFrame, nodes: DataFrame, speeds: Data
 def report(results: DataFrame, kind: str = "grouping_sets") -> DataFrame:
     """obstacles, trip_set, criterion, trips, reachable, total: per group and coarser groups (null where summed over)."""
     keys, sums = ["obstacles", "trip_set", "criterion"], "count(*) AS trips, count(cost) AS reachable, sum(cost) AS total"
-    name = "routegrid_results"
+    name = f"routegrid_results_{uuid4().hex}"
     results.createOrReplaceTempView(name)
     by = {"grouping_sets": "GROUPING SETS ((obstacles, trip_set, criterion), (obstacles, trip_set), (obstacles))", "rollup": "ROLLUP (obstacles, trip_set, criterion)", "cube": "CUBE (obstacles, trip_set, criterion)"}[kind]
-    return results.sparkSession.sql(f"SELECT {', '.join(keys)}, {sums} FROM {name} GROUP BY {by}")
+    out = results.sparkSession.sql(f"SELECT {', '.join(keys)}, {sums} FROM {name} GROUP BY {by}")
+    results.sparkSession.catalog.dropTempView(name)
+    return out
 
 
 def timed(label: str, action) -> dict:

@@ -65,7 +65,7 @@ def blocked(name: str, proper: bool = False) -> str:
 
 
 TRIPS = """tr AS (SELECT * FROM (SELECT 64 * l_orderkey + rn AS trip_id, s, t FROM (SELECT l_orderkey, l_partkey AS s, row_number() OVER o AS rn, lead(l_partkey) OVER o AS t FROM lineitem
-  WINDOW o AS (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_extendedprice)) WHERE t IS NOT NULL AND s <> t) ORDER BY trip_id LIMIT 300)"""
+  WINDOW o AS (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_extendedprice)) WHERE t IS NOT NULL AND s <> t) ORDER BY trip_id LIMIT 3000)"""
 
 
 def relax(name: str, starts: str, arcs: str) -> str:
@@ -90,7 +90,7 @@ SETS = ",\n".join([
 
 
 def costs(name: str | None, criterion: str, arcs: str | None = None) -> tuple[str, ...]:
-    """CTEs up to dd: relaxation from the sources of the 300 trips on the map without the roads that set `name` blocks."""
+    """CTEs up to dd: relaxation from the sources of the trips on the map without the roads that set `name` blocks."""
     w = "len" if criterion == "distance" else "time"
     parts = [TRIPS, "s0 AS (SELECT DISTINCT 0 AS c, s FROM tr)"]
     if name:

@@ -22,6 +22,36 @@ def both_criteria(trips: DataFrame) -> DataFrame:
     return trips.withColumn("criterion", F.explode(F.array(F.lit("distance"), F.lit("time"))))
 
 
+class Prepared:
+    """A packed road map, built once and searched many times: with the obstacles of an index, each set's blocked roads are dropped from it.
+
+    Raises TooLarge above the bound of the packed graph, as `plan` with engine="local" does.
+    """
+
+    def __init__(self, nodes: DataFrame, roads: DataFrame):
+        self.roads = roads
+        self.graph = local_search.pack(nodes, written(build_arcs(roads), "arcs"))
+        self.speeds = tuple(speeds_of(roads).first())
+
+    def without(self, index) -> Prepared:
+        """The same map without the roads that the index's sides block."""
+        import copy
+
+        import numpy as np
+
+        out = copy.copy(self)
+        gone = blocked_roads(self.roads, index).toPandas()["road_id"].to_numpy(np.int64)  # at most one row a road of the packed graph
+        out.graph = _without(self.graph, gone)
+        return out
+
+    def search(self, trips: DataFrame, criterion: str | None = "distance", heuristic: str = "straight", weight: tuple[int, int] = (1, 1), tasks: int | None = None) -> DataFrame:
+        wanted = both_criteria(trips) if criterion is None else trips.withColumn("criterion", F.lit(criterion))
+        if heuristic == "landmark":
+            for c in ("distance", "time") if criterion is None else (criterion,):
+                self.graph.add_landmarks(c)
+        return local_search.search(wanted, self.graph, self.speeds, heuristic, weight, tasks=tasks)
+
+
 def plan(
     trips: DataFrame, nodes: DataFrame, roads: DataFrame, sides: DataFrame | None = None, criterion: str | None = "distance", heuristic: str = "straight", blocking: str = "eager", engine: str = "auto",
     weight: tuple[int, int] = (1, 1), delta: int | None = None, soft: tuple[int, int] | None = None, per_cell: float = 3.0,
@@ -39,10 +69,14 @@ def plan(
         arcs = usable_arcs(arcs, blocked_roads(roads, build_index(sides, per_cell)))
     wanted = both_criteria(trips) if criterion is None else trips.withColumn("criterion", F.lit(criterion))
     test_later = sides is not None and soft is None and blocking in ("lazy", "replan")
+    arcs = written(arcs, "arcs")
     if engine in ("auto", "local"):
         try:
             graph = local_search.pack(nodes, arcs)
             vmax, vavg = speeds_of(roads).first()
+            if heuristic == "landmark":
+                for c in ("distance", "time") if criterion is None else (criterion,):
+                    graph.add_landmarks(c)
             if test_later and blocking == "replan":
                 return _replan(wanted, graph, roads, sides, (vmax, vavg), heuristic, weight, per_cell)
             lazy = local_search.pack_obstacles(explode_segments(roads, "road_id"), sides) if test_later else None
@@ -50,10 +84,10 @@ def plan(
         except local_search.TooLarge:
             if engine == "local":
                 raise
-    if weight != (1, 1) or blocking == "replan":
-        raise ValueError("weights and replanning need the local engine")
+    if heuristic == "landmark" or blocking == "replan":
+        raise ValueError("landmarks and replanning need the local engine")
     lazy = (roads, build_index(sides, per_cell)) if test_later else None
-    found = [frontier.search(trips, nodes, arcs, c, speeds_of(roads), heuristic, delta, lazy) for c in (("distance", "time") if criterion is None else (criterion,))]
+    found = [frontier.search(trips, nodes, arcs, c, speeds_of(roads), heuristic, delta, lazy, weight) for c in (("distance", "time") if criterion is None else (criterion,))]
     return found[0] if len(found) == 1 else found[0].unionByName(found[1])
 
 

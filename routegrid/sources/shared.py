@@ -14,7 +14,7 @@ def shared_dir(spark: SparkSession) -> str:
     if not found:
         if not spark.sparkContext.master.startswith("local"):
             raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        found = os.environ.setdefault("ROUTEGRID_LOCAL_SHARED", tempfile.mkdtemp(prefix="routegrid-"))
+        found = os.environ.get("ROUTEGRID_LOCAL_SHARED") or os.environ.setdefault("ROUTEGRID_LOCAL_SHARED", tempfile.mkdtemp(prefix="routegrid-"))
     return found if "://" in found or found.startswith("file:") else f"file://{found}"
 
 

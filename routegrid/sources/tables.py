@@ -6,9 +6,8 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
-#: Random trips of the experiments, and how many of them the DuckDB SQL of the checked queries routes.
+#: Random trips of the experiments.
 TRIPS = 3000
-CHECKED_TRIPS = 300
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

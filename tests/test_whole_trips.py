@@ -43,20 +43,20 @@ def world(spark):
 def test_all_trips_are_routed(spark, world):
     w, trips = world
     found = catalogue.queries()
-    assert sorted(map(tuple, found["whole_trips_candidates"](spark, SF).collect())) == trips and len(trips) == 3000
+    assert sorted(map(tuple, found["trips_candidates"](spark, SF).collect())) == trips and len(trips) == 3000
     best = cheapest(build_arcs(w.roads), {s for _, s, _ in trips})
-    assert {r["trip_id"]: r["cost"] for r in found["whole_routes_free"](spark, SF).collect()} == {i: best.get((s, t)) for i, s, t in trips}
+    assert {r["trip_id"]: r["cost"] for r in found["routes_free"](spark, SF).collect()} == {i: best.get((s, t)) for i, s, t in trips}
     costs = [(best[s, t], i) for i, s, t in trips if (s, t) in best]
     middle = int(2 * statistics.median(c for c, _ in costs))
     for name, key in (("close", lambda c: c), ("far", lambda c: -c), ("median", lambda c: abs(2 * c - middle))):
         want = [i for _, i in sorted((key(c), i) for c, i in costs)[:20]]
-        assert [r["trip_id"] for r in sorted(found[f"whole_trips_{name}"](spark, SF).collect(), key=lambda r: r["rank"])] == want
+        assert [r["trip_id"] for r in sorted(found[f"trips_{name}"](spark, SF).collect(), key=lambda r: r["rank"])] == want
 
 
 def test_frontier_takes_every_trip_set(spark, world):
     w, _ = world
     arcs = usable_arcs(build_arcs(w.roads), obstacles.blocked_roads(w.roads, w.index("O2")))
-    found = catalogue.queries()["whole_frontier_costs"](spark, SF).collect()
+    found = catalogue.queries()["frontier_costs"](spark, SF).collect()
     chosen = {r["trip_id"] for r in w.trip_sets().collect()}
     best = cheapest(arcs, {r["s"] for r in found})
     assert {r["trip_id"] for r in found} == chosen and len(chosen) > 40
