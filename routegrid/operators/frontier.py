@@ -59,10 +59,10 @@ def search(
         closed = labels.join(wave.select("trip_id", "node", F.lit(True).alias("now")), ["trip_id", "node"], "left").select("trip_id", "node", "g", "f", "parent", (F.col("open") & F.col("now").isNull()).alias("open"), F.lit(0).alias("age"))
         merged = closed.unionByName(reached).groupBy("trip_id", "node").agg(F.min(F.struct("g", "age", "f", "parent", "open")).alias("m"))
         labels = written(merged.select("trip_id", "node", "m.g", "m.f", "m.parent", "m.open"), "labels")
-    return _results(labels, trips, criterion)
+    return results(labels, trips, criterion)
 
 
-def _results(labels: DataFrame, trips: DataFrame, criterion: str) -> DataFrame:
+def results(labels: DataFrame, trips: DataFrame, criterion: str) -> DataFrame:
     goals = trips.select("trip_id", F.col("t").alias("node"))
     final = labels.join(goals, ["trip_id", "node"]).select("trip_id", F.col("g").alias("cost"))
     explored = labels.where("not open").groupBy("trip_id").agg(F.count("*").alias("explored"))
