@@ -16,6 +16,7 @@ one named "null". Repeated rows and repeated items are each counted; extra colum
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
@@ -29,8 +30,8 @@ SCHEMA = "n_words long, n_hit long, n_items long, items_sha256 string, contamina
 WORD_BYTES = bytes((c | 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32) for c in range(256))
 WORD = re.compile(rb"[^ ]+")
 WINDOW = 13
-#: Most bytes of benchmark text in one automaton: an automaton was measured to take some 370 bytes of memory a byte of text, on the driver
-#: while it is built and in every worker that walks it, so this bound stands for about 0.75 GB. A larger benchmark takes more passes.
+#: Most bytes of benchmark text in one automaton. While it is built, the driver was measured to hold some 370 bytes a byte of text, so this
+#: bound stands for about 0.75 GB there; packed, as the workers hold it, it takes far less. A larger benchmark takes more passes.
 MOST_BYTES = 2 << 20
 #: What a pass over the documents hands to the next: places of hit ranges as pairs of 64-bit numbers, names of items.
 CARRIED = ("hit_ranges_", "hit_names_")
@@ -89,6 +90,26 @@ class Automaton:
                 while self.depth[self.link[up]] >= window:
                     up = self.link[up]
                 self.items[state] = frozenset(holders[up])
+        self._pack()
+
+    def _pack(self) -> None:
+        """Turns what building needed into arrays: most states have one way on, and many share the items they stand for. Only states with
+        several ways keep a dict."""
+        n = len(self.delta)
+        self.link, self.depth = array("i", self.link), array("i", self.depth)
+        self.one_token, self.one_next, self.many = array("i", [-1]) * n, array("i", [0]) * n, {}
+        for state, ways in enumerate(self.delta):
+            if len(ways) == 1:
+                ((self.one_token[state], self.one_next[state]),) = ways.items()
+            elif ways:
+                self.many[state] = ways
+        known: dict[frozenset[int], int] = {}
+        self.set_of = array("i", [-1]) * n
+        for state, items in self.items.items():
+            self.set_of[state] = known.setdefault(items, len(known))
+        self.sets = list(known)
+        self.short = {state: tuple(found) for state, found in enumerate(self.short) if found}
+        del self.delta, self.items
 
     def _new(self, depth: int, delta: dict, link: int) -> int:
         self.delta.append(delta)
@@ -120,21 +141,29 @@ class Automaton:
 
     def walk(self, tokens: list[int]) -> tuple[list[tuple[int, int]], set[int]]:
         """Hit ranges and the items that occur."""
-        delta, link, depth, window = self.delta, self.link, self.depth, self.window
-        state, length, ranges, items = 0, 0, [], set()
+        link, depth, window, one_token, one_next, many, short = self.link, self.depth, self.window, self.one_token, self.one_next, self.many, self.short
+        state, length, ranges, items, held = 0, 0, [], set(), -1
         for i, token in enumerate(tokens):
-            while state and token not in delta[state]:
+            while True:
+                if one_token[state] == token:
+                    after = one_next[state]
+                    break
+                after = many[state].get(token, 0) if state in many else 0
+                if after or not state:
+                    break
                 state = link[state]
                 length = depth[state]
-            state = delta[state].get(token, 0)
-            length = length + 1 if state else 0
+            state, length = after, length + 1 if after else 0
             if length >= window:
                 ranges.append((i + 1 - window, i + 1))
-                items |= self.items[state]
-            for n, item in self.short[state] if state else ():
-                if n <= length:
-                    ranges.append((i + 1 - n, i + 1))
-                    items.add(item)
+                if self.set_of[state] != held:
+                    held = self.set_of[state]
+                    items |= self.sets[held]
+            if state in short:
+                for n, item in short[state]:
+                    if n <= length:
+                        ranges.append((i + 1 - n, i + 1))
+                        items.add(item)
         return ranges, items
 
     def hits(self, words: list[bytes]):
