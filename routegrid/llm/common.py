@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 
 #: Most bytes of whole texts that go to a worker process at a time.
-BATCH_BYTES = 4 << 20
+BATCH_BYTES = 2 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

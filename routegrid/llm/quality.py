@@ -19,10 +19,11 @@ from operator import eq
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_batches
+from .common import give_back, in_batches
 
 FIT_ROWS = 6000
 BUCKETS = 1 << 16
+PARTS = 64
 SIZE = 64
 WINDOW = 2
 SEED = 11
@@ -103,32 +104,49 @@ def context_sums(texts, piece: int = 1 << 17):
     return sums.reshape(BUCKETS, SIZE)
 
 
+def whole_numbers(sums) -> bytes:
+    """Sums of signs, which are whole and mostly small, as compressed byte planes."""
+    import numpy as np
+    import zstandard
+
+    return zstandard.compress(np.ascontiguousarray(sums).astype("<i4").view(np.uint8).reshape(-1, 4).T.tobytes(), 1)
+
+
+def numbers_of(data: bytes):
+    import numpy as np
+    import zstandard
+
+    return np.ascontiguousarray(np.frombuffer(zstandard.decompress(data), np.uint8).reshape(4, -1).T).view("<i4").ravel()
+
+
 def contexts(docs: DataFrame):
-    """The normalised context table of all texts. Each task sums its own rows; rows meet by bucket, and BUCKETS of them reach the driver."""
+    """The normalised context table of all texts. Each task sums its own rows; their tables meet in PARTS parts, and one whole table
+    reaches the driver."""
     import numpy as np
 
     def run(batches):
         import pyarrow as pa
 
         sums = context_sums(t or "" for batch in batches for t in batch.column("text").to_pylist())
-        used = np.flatnonzero(np.any(sums, axis=1))
-        for at in np.array_split(used, max(1, len(used) // 4096)):
-            yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array([r.astype("<f4").tobytes() for r in sums[at]], pa.binary())], ["bucket", "sums"])
+        for part in range(PARTS):
+            if sums[part::PARTS].any():
+                yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([whole_numbers(sums[part::PARTS])], pa.binary())], ["part", "sums"])
 
     def total(table):
         import pyarrow as pa
 
-        rows = np.frombuffer(b"".join(table.column("sums").to_pylist()), "<f4").reshape(-1, SIZE)
-        ids, place = np.unique(table.column("bucket").to_numpy(), return_inverse=True)
-        out = np.zeros((len(ids), SIZE))
-        np.add.at(out, place, rows)
-        return pa.Table.from_arrays([pa.array(ids, pa.int64()), pa.array([r.astype("<f4").tobytes() for r in out], pa.binary())], ["bucket", "sums"])
+        out = np.zeros((BUCKETS // PARTS, SIZE))
+        for data in table.column("sums"):
+            out += numbers_of(data.as_py()).reshape(-1, SIZE)
+        found = pa.Table.from_arrays([table.column("part").slice(0, 1), pa.array([out.astype("<f4").tobytes()], pa.binary())], ["part", "sums"])
+        give_back()
+        return found
 
-    parts = in_batches(docs.select("text"), run, "bucket long, sums binary").withColumn("part", F.col("bucket") % 64)
-    found = parts.groupBy("part").applyInArrow(total, "bucket long, sums binary").collect()
+    parts = in_batches(docs.select("text"), run, "part int, sums binary")
+    found = parts.groupBy("part").applyInArrow(total, "part int, sums binary").collect()  # PARTS rows, the table in all
     table = np.zeros((BUCKETS, SIZE), np.float32)
     for r in found:
-        table[r["bucket"]] = np.frombuffer(r["sums"], "<f4")
+        table[r["part"] :: PARTS] = np.frombuffer(r["sums"], "<f4").reshape(-1, SIZE)
     return table / np.maximum(np.linalg.norm(table, axis=1, keepdims=True), 1e-9)
 
 
@@ -161,6 +179,11 @@ class Vectors:
             self.shape[word] = found
         return found
 
+    def forget(self) -> None:
+        """Drops what is remembered of words, which would outlive the task in its worker."""
+        self.bucket.clear()
+        self.shapes, self.shape, self.own = {}, {}, self.own[:0]
+
     def own_mean(self, words: list[str]):
         import numpy as np
 
@@ -263,6 +286,7 @@ def score(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> DataFra
         model = held.value
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(model.scores(batch.column("text").to_pylist()), pa.float64())], ["doc_id", "score"])
+        model.vectors.forget()
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     out = in_batches(texts, run, "doc_id long, score double")
@@ -280,5 +304,6 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.7) -> Dat
         for batch in batches:
             scores = model.scores([t or "" for t in batch.column("text").to_pylist()])
             yield batch.filter(pa.array(scores >= threshold, pa.bool_()))
+        model.vectors.forget()
 
     return in_batches(docs, run, docs.schema)
