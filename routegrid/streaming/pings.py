@@ -6,15 +6,20 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
+def timed(events: DataFrame) -> DataFrame:
+    """Streams need an event time with a zone for their watermarks; times without one are taken in the session's."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")) if events.isStreaming else events
+
+
 def pings(events: DataFrame, n_nodes: int) -> DataFrame:
     """event_id, user_id, ts, node_id of each event."""
-    return events.select("event_id", "user_id", "ts", ((7919 * F.col("user_id") + F.col("event_id")) % n_nodes).alias("node_id"))
+    return timed(events).select("event_id", "user_id", "ts", ((7919 * F.col("user_id") + F.col("event_id")) % n_nodes).alias("node_id"))
 
 
 def closures(events: DataFrame, n_nodes: int) -> DataFrame:
     """road_id, closed_at, open_at: each error closes a road for half an hour."""
     road = 4 * (F.col("event_id") % n_nodes)
-    return events.where("event_type = 'error'").select(F.col("event_id").alias("closure_id"), road.alias("road_id"), F.col("ts").alias("closed_at"), (F.col("ts") + F.expr("interval 30 minutes")).alias("open_at"))
+    return timed(events).where("event_type = 'error'").select(F.col("event_id").alias("closure_id"), road.alias("road_id"), F.col("ts").alias("closed_at"), (F.col("ts") + F.expr("interval 30 minutes")).alias("open_at"))
 
 
 def counts(moves: DataFrame, size: str = "1 hour", slide: str | None = None, late: str = "10 minutes", per_nodes: int = 100) -> DataFrame:
