@@ -77,7 +77,7 @@ def in_batches(df: DataFrame, work: Callable[[Iterator], Iterator], schema) -> D
     so it is, unless the session has a limit of its own choice.
     """
     conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxBytesPerBatch"
-    if conf.get(key, None) == f"{64 << 20}b":
+    if conf.get(key) == f"{64 << 20}b":  # a default given to get() would hide Spark's own
         conf.set(key, f"{BATCH_BYTES}b")
     return df.mapInArrow(tidied(work), schema)
 
