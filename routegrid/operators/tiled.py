@@ -30,6 +30,7 @@ def search(trips: DataFrame, nodes: DataFrame, arcs: DataFrame, criterion: str,
     far = place.toDF("dst", "dx", "dy", "dst_tile")
     edges = written(arcs.select("src", "dst", F.col(w).alias("w")).join(place.select(F.col("node_id").alias("src"), "tile"), "src").join(far, "dst"), "tile-edges")
     none = F.lit(None).cast("long")
+    tasks = max(trips.sparkSession.sparkContext.defaultParallelism, int(trips.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     labels = ends.join(place.select(F.col("node_id").alias("s"), "tile"), "s").select("trip_id", F.col("s").alias("node"), "tile", F.lit(0).cast("long").alias("g"), none.alias("parent"), F.lit(True).alias("fresh"))
     labels = written(labels, "tile-labels")
     while True:
@@ -39,7 +40,9 @@ def search(trips: DataFrame, nodes: DataFrame, arcs: DataFrame, criterion: str,
         best = labels.join(ends.select("trip_id", F.col("t").alias("node")), ["trip_id", "node"]).select("trip_id", F.col("g").alias("best"))
         work = labels.join(active, ["trip_id", "tile"], "left_semi").join(ends.select("trip_id", "part", "t", "tx", "ty", "vmax", "vavg"), "trip_id").join(best, "trip_id", "left")
         near = edges.join(active.select("tile").distinct(), "tile", "left_semi").withColumn("part", F.explode(F.expr(f"sequence(0L, {groups - 1}L)")))
-        out = work.groupBy("tile", "part").cogroup(near.groupBy("tile", "part")).applyInPandas(_within(criterion, heuristic), OUT)
+        # dealt by number: the rows are few and the searches long, so adaptive execution would put most tiles into one task
+        dealt = lambda df: df.repartition(tasks, "tile", "part").groupBy("tile", "part")
+        out = dealt(work).cogroup(dealt(near)).applyInPandas(_within(criterion, heuristic), OUT)
         old = labels.select("trip_id", "node", "tile", "g", "parent", F.lit(False).alias("fresh"), F.lit(0).alias("rank"))
         new = out.select("trip_id", "node", "tile", "g", "parent", (~F.col("inside")).alias("fresh"), F.lit(1).alias("rank"))
         merged = old.unionByName(new).groupBy("trip_id", "node", "tile").agg(F.min(F.struct("g", "rank", "fresh", "parent")).alias("m"))
