@@ -6,38 +6,41 @@ import heapq
 
 from pyspark.sql import DataFrame
 
-from .local_search import Packed
+from .local_search import Packed, Positions
 
 
-def lexicographic(trips: DataFrame, graph: Packed, costs: dict[tuple[int, int, int], tuple[int, int]]) -> DataFrame:
-    """trip_id, s, t, status, forbidden, climb, len. costs: (src, dst, road_id) -> (forbidden, climb) for arcs where either is not 0, of
-    the packed, bounded graph. Unknown ends are unreachable."""
+BITS = 48
+
+
+def lexicographic(trips: DataFrame, graph: Packed) -> DataFrame:
+    """trip_id, s, t, status, forbidden, climb, len. The graph's arcs have the extra columns forbidden and climb. Unknown ends are
+    unreachable. The three costs of a label are the digits, BITS wide each, of one whole number, which orders as they do."""
     sc = trips.sparkSession.sparkContext
-    held = sc.broadcast((graph, costs))
+    held = graph.shared(sc)
 
     def run(batches):
         import pandas as pd
 
-        graph, costs = held.value
-        rows, _, _, index = graph.lists()
-        ids = graph.ids.tolist()
+        graph, mask = held(), (1 << BITS) - 1
+        index = Positions(graph.ids)
+        start, parts = graph.start, (graph.dst, graph.extra["forbidden"], graph.extra["climb"], graph.len)
         for batch in batches:
             out = []
             for trip in batch.itertuples(index=False):
                 s, t = index.get(trip.s), index.get(trip.t)
-                found, best = None, {s: (0, 0, 0)}
-                queue, done = ([((0, 0, 0), s)] if s is not None and t is not None else []), set()
+                found, best = None, {s: 0}
+                queue = [(0, s)] if s is not None and t is not None else []
                 while queue:
                     cost, v = heapq.heappop(queue)
-                    if v in done:
+                    if cost > best[v]:
                         continue
                     if v == t:
-                        found = cost
+                        found = (cost >> 2 * BITS, cost >> BITS & mask, cost & mask)
                         break
-                    done.add(v)
-                    for u, road, length, _ in rows[v]:
-                        forbidden, climb = costs.get((ids[v], ids[u], road), (0, 0))
-                        new = (cost[0] + forbidden, cost[1] + climb, cost[2] + length)
+                    a, b = start[v], start[v + 1]
+                    arcs = slice(a, b) if graph.gone is None else a + (~graph.gone[a:b]).nonzero()[0]
+                    for u, forbidden, climb, length in zip(*(p[arcs].tolist() for p in parts)):
+                        new = cost + (forbidden << 2 * BITS) + (climb << BITS) + length
                         if u not in best or new < best[u]:
                             best[u] = new
                             heapq.heappush(queue, (new, u))

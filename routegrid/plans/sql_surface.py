@@ -38,11 +38,11 @@ def register_plan_route(spark: SparkSession, prepared, name: str = "plan_route")
     """Registers `plan_route(s, t, criterion)`: one row of status, cost, explored, path for each call, lateral over any table of trips."""
     from pyspark.sql.functions import udtf
 
-    held, speeds = spark.sparkContext.broadcast(prepared.graph), prepared.speeds
+    held, speeds = prepared.graph.shared(spark.sparkContext), prepared.speeds
 
     class PlanRoute:
         def eval(self, s: int, t: int, criterion: str):
-            graph = held.value
+            graph = held()
             index = graph.lists()[3]
             a, b = index.get(s), index.get(t)
             cost, explored, path = None, 0, []
