@@ -32,21 +32,6 @@ def split_units(text: str) -> list[str]:
     return [first, *(" " + x for x in rest)]
 
 
-class _Ids(dict):
-    """Ids of units as bytes; a unit that is missing comes from the older half of the cache or the library."""
-
-    def __init__(self, tokenizer, old: dict):
-        self.encode, self.before = tokenizer.encode, old
-
-    def __missing__(self, unit: str) -> bytes:
-        found = self.before.get(unit)
-        if found is None:
-            found = array("I", self.encode(unit, None, False, False).ids).tobytes()
-        if len(unit) <= REMEMBERED_CHARS:
-            self[unit] = found
-        return found
-
-
 class UnitEncoder:
     """ids=True keeps each unit's ids as little-endian unsigned 32-bit bytes, else only their number."""
 
@@ -58,25 +43,20 @@ class UnitEncoder:
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
         self.ids, self.capacity, self.batch_bytes = ids, capacity, batch_bytes
-        self.young: dict = _Ids(self.tokenizer, {}) if ids else {}
+        self.young: dict = {}
         self.old: dict = {}
         if array("I").itemsize != 4 or sys.byteorder != "little":
             raise RuntimeError("a little-endian machine with 32-bit integers is expected")
 
-    def _library(self, units: list[str]) -> list[int]:
+    def _library(self, units: list[str]) -> list:
         out: list = []
         for a, b in by_bytes([len(u) for u in units], self.batch_bytes):
-            out += [len(e) for e in self.tokenizer.encode_batch_fast(units[a:b], add_special_tokens=False)]
+            found = self.tokenizer.encode_batch_fast(units[a:b], add_special_tokens=False)
+            out += [array("I", e.ids).tobytes() for e in found] if self.ids else [len(e) for e in found]
         return out
 
     def encode(self, texts: list[str]) -> list:
         """Per text: the bytes of all its ids, or how many there are."""
-        if self.ids:
-            if len(self.young) > self.capacity:
-                plain = dict(self.young)
-                self.young = _Ids(self.tokenizer, plain)
-            known = self.young.__getitem__
-            return [b"".join(map(known, split_units(t))) for t in texts]
         out: list = []
         for a, b in by_bytes([len(t) for t in texts], self.batch_bytes):
             parts = [split_units(t) for t in texts[a:b]]
@@ -92,7 +72,7 @@ class UnitEncoder:
             self.young.update(zip(need, self._library(need)))
             self.young.update(zip(long_ones, self._library(long_ones)))
             known = self.young.__getitem__
-            out += [sum(map(known, p)) for p in parts]
+            out += [b"".join(map(known, p)) for p in parts] if self.ids else [sum(map(known, p)) for p in parts]
             for u in long_ones:
                 del self.young[u]
         return out
