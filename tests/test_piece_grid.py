@@ -74,3 +74,17 @@ def test_searches_make_no_cell_rows(spark, monkeypatch):
     monkeypatch.setattr(obstacles, "assign_cells", cells)
     assert planner.plan(trips, nodes, roads, sides).first()["cost"] == want
     assert planner.Prepared(nodes, roads).without(grid.build_index(sides)).search(trips).first()["cost"] == want
+
+
+def test_speed_gap_blocks_roads_once(spark, monkeypatch):
+    from routegrid import catalogue
+
+    calls, real = [], planner.blocked_roads_packed
+    monkeypatch.setattr(planner, "blocked_roads_packed", lambda *a: calls.append(1) or real(*a))
+    sf = "/root/testdata/sf0.001"
+    found = catalogue.astar_avg_speed_gap(spark, sf)
+    rows = {r["trip_id"]: r for r in found.collect()}
+    assert len(calls) == 1
+    for h, c in (("straight", "best"), ("average", "approximate")):
+        want = {r["trip_id"]: (r["cost"], r["explored"]) for r in catalogue._plan(spark, sf, criterion="time", heuristic=h).collect() if r["cost"] is not None}
+        assert {t: (r[c], r[f"explored_{c}"]) for t, r in rows.items()} == want
