@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.local_search import best_first, estimator
+from ..sources.shared import written
 
 
 def recursive_costs(trips: DataFrame, nodes: DataFrame, arcs: DataFrame) -> DataFrame:
@@ -20,6 +21,8 @@ def recursive_costs(trips: DataFrame, nodes: DataFrame, arcs: DataFrame) -> Data
     place = nodes.select("node_id", "x", "y")
     goals = trips.join(place.toDF("t", "tx", "ty"), "t").select("trip_id", "s", "t", "tx", "ty", "bound")
     steps = arcs.groupBy("src", "dst").agg(F.min("len").alias("len")).join(place.toDF("dst", "x", "y"), "dst")
+    # written: the recursion's every round plans both again
+    goals, steps = written(goals, "goals"), written(steps, "steps")
     goals.createOrReplaceTempView(f"goals_{tag}")
     steps.createOrReplaceTempView(f"steps_{tag}")
     rest = "cast(floor(10 * sqrt(cast((w.tx - a.x) * (w.tx - a.x) + (w.ty - a.y) * (w.ty - a.y) as double))) as bigint)"
