@@ -63,27 +63,29 @@ def normalised(text: Column) -> Column:
 
 
 def run_spots(plain: Column) -> Column:
-    """The spots, run by run: every anchor of a run of stop words with the chain that follows the run, repeats within a run once, and
-    those with an empty chain left out. The number of spots can be lower than SPOT's by these repeats only."""
+    """The spots, run by run, and how many SPOT finds: every anchor of a run of stop words with the chain that follows the run, repeats
+    within a run once (but counted), and those with an empty chain left out."""
     runs = F.transform(F.regexp_extract_all(plain, F.lit(RUN), F.lit(1)), lambda r: F.struct(F.regexp_extract(r, LEADING, 0).alias("run"), F.regexp_replace(F.regexp_replace(r, LEADING, ""), f"(?<= ){SKIP}", "").alias("chain")))
-    anchors = lambda r: F.filter(F.array_distinct(F.split(r["run"], " ")), lambda w: F.length(w) > 1)
-    return F.flatten(F.transform(F.filter(runs, lambda r: r["chain"] != ""), lambda r: F.transform(anchors(r), lambda w: F.concat(w, F.lit(" "), r["chain"]))))
+    runs = F.transform(F.filter(runs, lambda r: r["chain"] != ""), lambda r: F.struct(F.filter(F.split(r["run"], " "), lambda w: F.length(w) > 1).alias("anchors"), r["chain"].alias("chain")))
+    spots = F.flatten(F.transform(runs, lambda r: F.transform(F.array_distinct(r["anchors"]), lambda w: F.concat(w, F.lit(" "), r["chain"]))))
+    return F.struct(spots.alias("spots"), F.aggregate(runs, F.lit(0), lambda n, r: n + F.size(r["anchors"])).alias("many"))
 
 
 def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
     """Adds the sorted distinct signature hashes of a text column, and as <out>_few those of its spots where these are fewer than LEAST."""
-    plain, spots = f"{out}_plain", f"{out}_spots"
+    plain, read = f"{out}_plain", f"{out}_spots"
+    spots, many = f"{read}.spots", F.col(f"{read}.many")
     df = df.withColumn(plain, normalised(F.col(text)))
     plain_length = CHAIN + 1  # spaces of a spot that skipped no word
     skipped = lambda s: F.length(s) - F.length(F.replace(s, F.lit(" "))) > plain_length
     content = lambda s: F.when(skipped(s), F.regexp_replace(s, f"(?<= ){SKIP}", "")).otherwise(s)
-    found = F.when(F.col(plain).rlike(CROWDED), run_spots(F.col(plain))).otherwise(F.regexp_extract_all(plain, F.lit(SPOT), F.lit(1)))
-    df = df.withColumn(spots, found)
+    found = F.regexp_extract_all(plain, F.lit(SPOT), F.lit(1))
+    df = df.withColumn(read, F.when(F.col(plain).rlike(CROWDED), run_spots(F.col(plain))).otherwise(F.struct(found.alias("spots"), F.size(found).alias("many"))))
     triples = F.regexp_extract_all(plain, F.lit(TRIPLE), F.lit(1))
-    chains = F.when(F.size(spots) >= LEAST, F.transform(spots, content)).when(F.size(F.split(plain, " ")) > 3, triples).when(F.length(plain) > 0, F.array(plain)).otherwise(F.array().cast(NO_STRINGS))
+    chains = F.when(many >= LEAST, F.transform(spots, content)).when(F.size(F.split(plain, " ")) > 3, triples).when(F.length(plain) > 0, F.array(plain)).otherwise(F.array().cast(NO_STRINGS))
     hashed = lambda c: F.sort_array(F.array_distinct(F.transform(c, lambda s: F.shiftrightunsigned(F.xxhash64(s), 24))))
-    few = F.when(F.size(spots) < LEAST, hashed(F.transform(spots, content)))
-    return df.withColumn(out, hashed(chains)).withColumn(f"{out}_few", few).drop(plain, spots)
+    few = F.when(many < LEAST, hashed(F.transform(spots, content)))
+    return df.withColumn(out, hashed(chains)).withColumn(f"{out}_few", few).drop(plain, read)
 
 
 def fingerprint(signatures: Column) -> Column:
