@@ -2,51 +2,35 @@
 
 from __future__ import annotations
 
-import heapq
-
 from pyspark.sql import DataFrame
 
+from . import waves
 from .local_search import Packed, Positions
 
-
-BITS = 48
+#: Tasks a core: few trips may each search the whole map, and a core that is done takes the next.
+TASKS = 4
 
 
 def lexicographic(trips: DataFrame, graph: Packed) -> DataFrame:
-    """trip_id, s, t, status, forbidden, climb, len. The graph's arcs have the extra columns forbidden and climb. Unknown ends are
-    unreachable. The three costs of a label are the digits, BITS wide each, of one whole number, which orders as they do."""
+    """trip_id, s, t, status, forbidden, climb, len. The graph's arcs have the extra columns forbidden and climb, 0 or more. Unknown ends
+    are unreachable. One search in waves per cost, each on the ways that are cheapest by the costs before it."""
     sc = trips.sparkSession.sparkContext
     held = graph.shared(sc)
 
     def run(batches):
         import pandas as pd
 
-        graph, mask = held(), (1 << BITS) - 1
+        graph = held()
         index = Positions(graph.ids)
-        start, parts = graph.start, (graph.dst, graph.extra["forbidden"], graph.extra["climb"], graph.len)
         for batch in batches:
-            out = []
-            for trip in batch.itertuples(index=False):
-                s, t = index.get(trip.s), index.get(trip.t)
-                found, best = None, {s: 0}
-                queue = [(0, s)] if s is not None and t is not None else []
-                while queue:
-                    cost, v = heapq.heappop(queue)
-                    if cost > best[v]:
-                        continue
-                    if v == t:
-                        found = (cost >> 2 * BITS, cost >> BITS & mask, cost & mask)
-                        break
-                    a, b = start[v], start[v + 1]
-                    arcs = slice(a, b) if graph.gone is None else a + (~graph.gone[a:b]).nonzero()[0]
-                    for u, forbidden, climb, length in zip(*(p[arcs].tolist() for p in parts)):
-                        new = cost + (forbidden << 2 * BITS) + (climb << BITS) + length
-                        if u not in best or new < best[u]:
-                            best[u] = new
-                            heapq.heappush(queue, (new, u))
-                out.append((trip.trip_id, trip.s, trip.t, "found" if found else "unreachable", *(found or (None, None, None))))
+            rows = list(batch.itertuples(index=False))
+            known = [(row, index.get(row.s), index.get(row.t)) for row in rows]
+            known = [k for k in known if k[1] is not None and k[2] is not None]
+            found = {known[i][0]: costs for i, costs in waves.ranked(graph, [k[1] for k in known], [k[2] for k in known], ("forbidden", "climb", "distance"))}
+            best = [found.get(row) for row in rows]
+            out = [(row.trip_id, row.s, row.t, "found" if costs else "unreachable", *(costs or (None, None, None))) for row, costs in zip(rows, best)]
             frame = pd.DataFrame(out, columns=["trip_id", "s", "t", "status", "forbidden", "climb", "len"])
             yield frame.astype({c: "Int64" for c in ("forbidden", "climb", "len")})
 
-    dealt = trips.select("trip_id", "s", "t").repartition(sc.defaultParallelism, "s")
+    dealt = trips.select("trip_id", "s", "t").repartition(TASKS * sc.defaultParallelism, "trip_id")
     return dealt.mapInPandas(run, "trip_id long, s long, t long, status string, forbidden long, climb long, len long")
