@@ -12,7 +12,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import documents, fresh_path, written
+from .common import documents, fresh_path, in_batches, written
 from .token_counts import vocabulary
 
 MANIFEST = "shard int, path string, n_docs long, n_tokens long, n_bytes long"
@@ -73,7 +73,7 @@ def write_shards(docs: DataFrame, path: str | None = None, name: str = "byte_bpe
             yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(row, (pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.int64()))], ["shard", "path", "n_docs", "n_tokens", "n_bytes"])
 
     dealt = documents(docs).repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
-    return written(dealt.mapInArrow(write, MANIFEST), "token-manifest")
+    return written(in_batches(dealt, write, MANIFEST), "token-manifest")
 
 
 def ids_from(value: bytes):

@@ -3,6 +3,9 @@
 The pre-tokenizer of byte-level BPE starts a new piece at every single space that stands between two non-space characters, and at
 and after every newline that stands between two non-space characters. Text cut there encodes piecewise to the same ids, so long
 texts are split at such boundaries and every distinct unit is given to the library once, then remembered in a bounded cache.
+
+Of a text whose characters are all of known kinds, the units are the pre-tokenizer's own pieces; those go to the library's model itself,
+past the pre-tokenizer and the records that the library makes of every text.
 """
 
 from __future__ import annotations
@@ -21,6 +24,12 @@ MARKS = r'.,;:!?#$%&*|"()\[\]{}<>/=+@~^-'
 PLAIN_UNITS = re.compile(rf"\n| ?[{LATIN}]++(?=[ \n{MARKS}]|\Z)| ?[^ \n]+| ")
 DOUBLED = re.compile(r"\s\s")
 LONE_SPACE = re.compile(r"(?<=\S) (?=\S)")
+#: White space, marks beyond ASCII, and any character of which the kind is not told here.
+SPACE = r" \t\n\r\x0b\x0c"
+FAR_MARKS = "×÷‐-‧‰-⁞₠-⃀←-⋿"
+UNKNOWN_KIND = re.compile(rf"[^\x00-\x7f{LATIN}{FAR_MARKS}]")
+#: The pieces of the byte-level pre-tokenizer, for texts of known kinds.
+PIECES = re.compile(rf"'(?:[stmd]|re|ve|ll)| ?[{LATIN}]+| ?[0-9]+| ?[^{SPACE}{LATIN}0-9]+|[{SPACE}]+(?![^{SPACE}])|[{SPACE}]+")
 #: Units longer than this are encoded but not remembered.
 REMEMBERED_CHARS = 64
 
@@ -47,6 +56,13 @@ class UnitEncoder:
         self.old: dict = {}
         if array("I").itemsize != 4 or sys.byteorder != "little":
             raise RuntimeError("a little-endian machine with 32-bit integers is expected")
+        from .token_counts import is_byte_level
+
+        self.added = [a.content for a in self.tokenizer.get_added_tokens_decoder().values()]
+        self.model = self.tokenizer.model if is_byte_level(path) else None
+        if self.model is not None:
+            self.model._resize_cache(0)  # each unit comes once
+            self.letters = byte_letters()
 
     def _library(self, units: list[str]) -> list:
         out: list = []
@@ -55,29 +71,47 @@ class UnitEncoder:
             out += [array("I", e.ids).tobytes() for e in found] if self.ids else [len(e) for e in found]
         return out
 
+    def _model(self, pieces: list[str]) -> list:
+        """Of pieces of the pre-tokenizer."""
+        lettered = lambda text: text.encode().decode("latin-1").translate(self.letters)
+        all_ = lettered("\n".join(pieces)).split(self.letters[10]) if pieces else []
+        if len(all_) != len(pieces):  # some hold line ends
+            all_ = map(lettered, pieces)
+        found = map(self.model.tokenize, all_)
+        return [array("I", [t.id for t in f]).tobytes() for f in found] if self.ids else [len(f) for f in found]
+
+    def in_pieces(self, text: str) -> bool:
+        return self.model is not None and UNKNOWN_KIND.search(text) is None and not any(a in text for a in self.added)
+
     def encode(self, texts: list[str]) -> list:
         """Per text: the bytes of all its ids, or how many there are."""
         out: list = []
         for a, b in by_bytes([len(t) for t in texts], self.batch_bytes):
-            parts = [split_units(t) for t in texts[a:b]]
+            ways = [self.in_pieces(t) for t in texts[a:b]]
+            parts = [PIECES.findall(t) if way else split_units(t) for t, way in zip(texts[a:b], ways)]
             if len(self.young) > self.capacity:
                 self.old, self.young = self.young, {}
-            fresh = set().union(*parts) - self.young.keys()
-            again = fresh & self.old.keys()
-            for u in again:
-                self.young[u] = self.old[u]
-            need = list(fresh - again)
-            long_ones = [u for u in need if len(u) > REMEMBERED_CHARS]
-            need = [u for u in need if len(u) <= REMEMBERED_CHARS]
-            self.young.update(zip(need, self._library(need)))
-            self.young.update(zip(long_ones, self._library(long_ones)))
-            known = self.young.__getitem__
+            young, old, passing = self.young, self.old, []
+            for way, encoded in ((True, self._model), (False, self._library)):
+                fresh = [u for u in set().union(*(p for p, w in zip(parts, ways) if w == way)) if u not in young]
+                need = [u for u in fresh if u not in old]
+                young.update((u, old[u]) for u in fresh if u in old)
+                young.update(zip(need, encoded(need)))
+                passing += [u for u in need if len(u) > REMEMBERED_CHARS]
+            known = young.__getitem__
             out += [b"".join(map(known, p)) for p in parts] if self.ids else [sum(map(known, p)) for p in parts]
-            for u in long_ones:
-                del self.young[u]
+            for u in passing:
+                del young[u]
         return out
 
 
+def byte_letters() -> str:
+    """The letter by which a byte-level vocabulary writes each byte: its own where that is seen in print, else the next from 256 on."""
+    seen = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    rest = [b for b in range(256) if b not in seen]
+    return "".join(chr(b) if b in seen else chr(256 + rest.index(b)) for b in range(256))
+
+
 _encoders: dict = {}
 
 
