@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from uuid import uuid4
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,28 +12,57 @@ from ..operators.local_search import best_first, estimator
 from ..sources.shared import written
 
 
+#: Ways that a pass of the recursive query is meant to make, the most roads it follows, and the steps up to which they are broadcast.
+WAYS, HOPS, HELD = 100_000, 8, 1 << 20
+
+
 def recursive_costs(trips: DataFrame, nodes: DataFrame, arcs: DataFrame) -> DataFrame:
-    """trip_id, cost by a recursive query that unrolls every way within a bound. trips: trip_id, s, t, bound (no way above it is followed).
+    """trip_id, cost by a recursive query that unrolls ways within a bound. trips: trip_id, s, t, bound (no way above it is followed).
 
-    Spark allows no aggregate inside the recursion, so ways are not merged: meant for few hops and tight bounds. Trips without a way
-    within the bound have no row.
+    Spark allows no aggregate inside the recursion, so unmerged ways would grow without measure with the roads of a trip: a pass follows
+    ways over a few roads, then they are merged (the cheapest of each trip and node stays), and the next pass goes on from the nodes that
+    the last road of a pass reached more cheaply than any way before. Runs jobs when called. Trips without a way within the bound have no row.
     """
-    spark, tag = trips.sparkSession, uuid4().hex
     place = nodes.select("node_id", "x", "y")
     goals = trips.join(place.toDF("t", "tx", "ty"), "t").select("trip_id", "s", "t", "tx", "ty", "bound")
-    steps = arcs.groupBy("src", "dst").agg(F.min("len").alias("len")).join(place.toDF("dst", "x", "y"), "dst")
-    # written: the recursion's every round plans both again
-    goals, steps = written(goals, "goals"), written(steps, "steps")
-    goals.createOrReplaceTempView(f"goals_{tag}")
+    # written: every round of the recursion plans them again
+    goals = written(goals, "goals")
+    far = lambda x, y, tx, ty: F.floor(10 * F.sqrt(((F.col(tx) - F.col(x)) * (F.col(tx) - F.col(x)) + (F.col(ty) - F.col(y)) * (F.col(ty) - F.col(y))).cast("double"))).cast("long")
+    # one row for each trip and arc that a way within the bound can hold: neither the start nor the goal is too far from it
+    near = goals.join(place.toDF("s", "sx", "sy"), "s").where("s <> t").select("trip_id", "sx", "sy", "tx", "ty", "bound")
+    inside = place.join(F.broadcast(near), (F.abs(F.col("x") - F.col("tx")) <= F.col("bound") / 10 + 1) & (F.abs(F.col("y") - F.col("ty")) <= F.col("bound") / 10 + 1))
+    inside = inside.select("trip_id", "node_id", "bound", far("sx", "sy", "x", "y").alias("come"), far("x", "y", "tx", "ty").alias("rest")).where("come + rest <= bound")
+    inside = written(inside.repartition("trip_id"), "inside")
+    held = arcs.select("src", "dst", "len").join(inside.select("trip_id", F.col("node_id").alias("src"), "come", "bound"), "src")
+    held = held.join(inside.select("trip_id", F.col("node_id").alias("dst"), "rest"), ["trip_id", "dst"]).where("come + len + rest <= bound")
+    # a few files, as every round of the recursion reads them
+    steps = written(held.groupBy("trip_id", "src", "dst").agg(F.min("len").alias("len"), F.first("rest").alias("rest")).repartition("trip_id"), "steps")
+    many, sources = steps.agg(F.count("*"), F.countDistinct("trip_id", "src")).first()
+    branch = max(2.0, many / max(1, sources))
+    labels = written(goals.select("trip_id", F.col("s").alias("node"), "t", "bound", F.lit(0).cast("long").alias("g"), F.lit(True).alias("open")), "labels")
+    while True:
+        live = labels.where("open and node <> t")
+        n = live.count()
+        if not n:
+            return labels.where("node = t").select("trip_id", F.col("g").alias("cost"))
+        ways = _ways(live, steps, max(1, min(HOPS, int(math.log(max(1.0, WAYS / n), branch)))), many <= HELD)
+        merged = labels.withColumn("open", F.lit(False)).unionByName(ways).groupBy("trip_id", "node").agg(F.min(F.struct("g", "open", "t", "bound")).alias("m"))
+        labels = written(merged.select("trip_id", "node", "m.t", "m.bound", "m.g", "m.open"), "labels")
+
+
+def _ways(live: DataFrame, steps: DataFrame, hops: int, few: bool) -> DataFrame:
+    """The ways from the labels over at most so many arcs, unrolled by a recursive query; open: those that have as many."""
+    spark, tag = live.sparkSession, uuid4().hex
+    live.createOrReplaceTempView(f"live_{tag}")
     steps.createOrReplaceTempView(f"steps_{tag}")
-    rest = "cast(floor(10 * sqrt(cast((w.tx - a.x) * (w.tx - a.x) + (w.ty - a.y) * (w.ty - a.y) as double))) as bigint)"
     out = spark.sql(f"""
-        WITH RECURSIVE w(trip_id, node, t, tx, ty, bound, g) AS (
-          SELECT trip_id, s, t, tx, ty, bound, CAST(0 AS BIGINT) FROM goals_{tag}
+        WITH RECURSIVE w(trip_id, node, t, bound, g, hops) AS (
+          SELECT trip_id, node, t, bound, g, 0 FROM live_{tag}
           UNION ALL
-          SELECT w.trip_id, a.dst, w.t, w.tx, w.ty, w.bound, w.g + a.len FROM w JOIN steps_{tag} a ON a.src = w.node WHERE w.node <> w.t AND w.g + a.len + {rest} <= w.bound
-        ) SELECT trip_id, min(g) AS cost FROM w WHERE node = t GROUP BY trip_id""")
-    spark.catalog.dropTempView(f"goals_{tag}")
+          SELECT {'/*+ BROADCAST(a) */' if few else ''} w.trip_id, a.dst, w.t, w.bound, w.g + a.len, w.hops + 1 FROM w JOIN steps_{tag} a ON a.trip_id = w.trip_id AND a.src = w.node
+          WHERE w.hops < {hops} AND w.node <> w.t AND w.g + a.len + a.rest <= w.bound
+        ) SELECT trip_id, node, t, bound, g, hops = {hops} AS open FROM (SELECT * FROM w LIMIT ALL) WHERE hops > 0""")
+    spark.catalog.dropTempView(f"live_{tag}")
     spark.catalog.dropTempView(f"steps_{tag}")
     return out
 
